@@ -1,8 +1,48 @@
-"""Placeholder for the stages; each is added with its operator."""
+"""From raw documents to token ids in five stages, each written as Parquet and read again by the next."""
 
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from typedcensus.llm import bpe, decontaminate, lines, near, quality
+from typedcensus.llm.common import materialise
+from typedcensus.llm.queries import VOCABULARY, table
+
+
+def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier does not reject; it learns from the labelled ones among those it is given."""
+    model = quality.learn(docs, table(spark, sf_dir, "labels"))
+    return quality.score_documents(docs, model).where("predicted = 1").select(*docs.columns)
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without lines that an earlier line resembles; documents that lose all their words go."""
+    return lines.without_repeated_lines(docs)
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near-duplicates, the one of least doc_id."""
+    return near.one_of_each_class(docs)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that share no ten-word window with a benchmark item."""
+    return decontaminate.clean_documents(docs, table(spark, sf_dir, "benchmark"))
+
+
+def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, n_tokens, digests of ids and of the decoded text, and the ids."""
+    return bpe.encode_documents(docs, VOCABULARY)
+
+
+STAGES = [("quality", quality_filter), ("line_dedup", line_dedup), ("near_dedup", near_dedup), ("decontamination", decontamination), ("tokens", tokens)]
+
+#: SQL has no hinge-loss classifier and no BPE; tests compare the stages with brute force.
 ORACLE_SQL = None
-STAGES: list = []
 
 
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES:
+        docs = materialise(stage(spark, docs, sf_dir), f"stage-{name}")
+    return docs

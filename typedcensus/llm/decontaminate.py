@@ -93,6 +93,27 @@ class BenchmarkIndex:
         return hit, items
 
 
+    def scan(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, dict[int, tuple[np.ndarray, set[int]]]]:
+        """Words of each row, and the rows that are hit with their marks and items."""
+        words, row, _ = hashed_words(data, offsets, *byte_tables(_GAPS, lower=True))
+        counts = np.bincount(row, minlength=len(offsets) - 1)
+        first = np.concatenate([[0], np.cumsum(counts)])
+        places, short = defaultdict(list), defaultdict(list)
+        hashes = grams(words, self.k)
+        least = winnow(hashes, self.span) if len(hashes) >= self.span else hashes[:0]
+        known = (row[: len(least)] == row[self.window - 1 : self.window - 1 + len(least)]) & _member(least, self.kept)
+        for x in np.flatnonzero(known).tolist():
+            r = int(row[x])
+            places[r] += [x + y - int(first[r]) for y in np.flatnonzero(hashes[x : x + self.span] == least[x]).tolist()]
+        for n, kept in self.short_kept.items():
+            found = grams(words, n)
+            ok = (row[: len(found)] == row[n - 1 : n - 1 + len(found)]) & _member(found, kept)
+            for x in np.flatnonzero(ok).tolist():
+                short[int(row[x])].append((x - int(first[row[x]]), n, int(found[x])))
+        hit = {r: self.hits(words[first[r] : first[r + 1]], sorted(set(places[r])), short[r]) for r in places.keys() | short.keys()}
+        return counts, {r: h for r, h in hit.items() if h[1]}
+
+
 def _member(values: np.ndarray, kept: np.ndarray) -> np.ndarray:
     if not len(kept) or not len(values):
         return np.zeros(len(values), bool)
@@ -103,44 +124,52 @@ def _member(values: np.ndarray, kept: np.ndarray) -> np.ndarray:
 
 def find_overlaps(docs: DataFrame, items: list[tuple[str, str]], window: int, k: int) -> DataFrame:
     """One pass over the documents for one block of items: doc_id, n_words, spans of hit words, item ids."""
+    span_type = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        index, tables = BenchmarkIndex(items, window, k), byte_tables(_GAPS, lower=True)
+        index = BenchmarkIndex(items, window, k)
         for batch, data, offsets in text_steps(batches):
-            words, row, _ = hashed_words(data, offsets, *tables)
-            n_rows = batch.num_rows
-            counts = np.bincount(row, minlength=n_rows)
-            first = np.concatenate([[0], np.cumsum(counts)])
-            places, short = defaultdict(list), defaultdict(list)
-            hashes = grams(words, k)
-            least = winnow(hashes, index.span) if len(hashes) >= index.span else hashes[:0]
-            whole = row[: len(least)] == row[window - 1 : window - 1 + len(least)]
-            change = np.ones(len(least), bool)
-            change[1:] = (least[1:] != least[:-1]) | ~whole[:-1]
-            for x in np.flatnonzero(whole & change & _member(least, index.kept)).tolist():
-                r = int(row[x])
-                places[r] += [x + y - int(first[r]) for y in np.flatnonzero(hashes[x : x + index.span] == least[x]).tolist()]
-            # a hash that stays least while the window slides may recur further right
-            for x in np.flatnonzero(whole & ~change & _member(least, index.kept)).tolist():
-                if hashes[x + index.span - 1] == least[x]:
-                    places[int(row[x])].append(x + index.span - 1 - int(first[row[x]]))
-            for n, kept in index.short_kept.items():
-                found = grams(words, n)
-                ok = (row[: len(found)] == row[n - 1 : n - 1 + len(found)]) & _member(found, kept)
-                for x in np.flatnonzero(ok).tolist():
-                    short[int(row[x])].append((x - int(first[row[x]]), n, int(found[x])))
-            spans, names = [[]] * n_rows, [[]] * n_rows
-            for r in places.keys() | short.keys():
-                hit, found = index.hits(words[first[r] : first[r + 1]], sorted(set(places[r])), short[r])
-                if found:
-                    edges = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
-                    spans[r] = [{"start": int(a), "end": int(b)} for a, b in edges.reshape(-1, 2)]
-                    names[r] = sorted({index.names[n] for n in found})
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n_words": pa.array(counts, pa.int64()), "spans": pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), "items": pa.array(names, pa.list_(pa.string()))})
+            counts, found = index.scan(data, offsets)
+            spans, names = [[] for _ in counts], [[] for _ in counts]
+            for r, (hit, of) in found.items():
+                edges = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
+                spans[r] = [{"start": int(a), "end": int(b)} for a, b in edges.reshape(-1, 2)]
+                names[r] = sorted({index.names[n] for n in of})
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n_words": pa.array(counts, pa.int64()), "spans": pa.array(spans, span_type), "items": pa.array(names, pa.list_(pa.string()))})
 
     return text_table(docs).mapInArrow(find, "doc_id long, n_words long, spans array<struct<start: long, end: long>>, items array<string>")
 
 
+def item_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[str, str]]]:
+    """The benchmark's items in blocks of about block_bytes, as its measured size asks; at least one block."""
+    items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("name"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    size = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    blocks = max(1, -(-size // block_bytes))
+    part = F.pmod(F.xxhash64("name", "text"), F.lit(blocks))
+    for b in range(blocks):
+        yield [tuple(r) for r in items.where(part == b).collect()]
+
+
+def clean_documents(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: int = 5, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The rows of docs, all columns as they are, whose texts share no window with the benchmark; narrow, a filter for each block."""
+
+    def flag(items: list[tuple[str, str]]):
+        def shares(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+            index = BenchmarkIndex(items, window, k)
+            for batch in batches:
+                out = []
+                for _, data, offsets in text_steps(iter([pa.RecordBatch.from_arrays([batch], ["text"])])):
+                    counts, found = index.scan(data, offsets)
+                    out += [r in found for r in range(len(counts))]
+                yield pa.array(out, pa.bool_())
+
+        return F.arrow_udf(shares, "boolean")
+
+    for items in item_blocks(benchmark, block_bytes):
+        docs = docs.where(~flag(items)(docs["text"].cast("string")))
+    return docs
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: int = 5, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """doc_id, n_words, spans (hit words as [start, end)), items and contaminated, a row for each document row.
 
@@ -154,15 +183,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: in
     text, count as one row when there is more than one block and are kept apart
     otherwise. An empty benchmark hits nothing. Other columns are not read.
     """
-    items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("name"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    size = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    blocks = max(1, -(-size // block_bytes))
     docs = text_table(docs)
-    if blocks == 1:
-        found = find_overlaps(docs, [tuple(r) for r in items.collect()], window, k)
-    else:
-        part = F.pmod(F.xxhash64("name", "text"), F.lit(blocks))
-        passes = (find_overlaps(docs.withColumn("text", F.col("text")), [tuple(r) for r in items.where(part == b).collect()], window, k) for b in range(blocks))
+    passes = [find_overlaps(docs, items, window, k) for items in item_blocks(benchmark, block_bytes)]
+    found = passes[0]
+    if len(passes) > 1:
         found = reduce(DataFrame.unionByName, passes).groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
     return found.withColumn("contaminated", F.size("spans") > 0)
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, decontaminate, fingerprints, html, quality, secrets, warc
+from . import bpe, chat, decontaminate, fingerprints, html, lines, near, quality, secrets, warc
 
 #: The folder of public vocabulary files; a parameter, and never copied.
 TOKENIZERS = os.environ.get("TYPEDCENSUS_TOKENIZERS", "/opt/tokenizers")
@@ -46,9 +46,17 @@ def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), VOCABULARY, keep_ids=False)
 
 
+def op8_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.repeated_lines(table(spark, sf_dir, "documents"))
+
+
+def op10_near(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near.near_classes(table(spark, sf_dir, "documents"))
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination_digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_fingerprints, op2_chat, op3_secrets, op4_html, op5_warc, op6_quality, op7_bpe, op9_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_fingerprints, op2_chat, op3_secrets, op4_html, op5_warc, op6_quality, op7_bpe, op8_lines, op9_decontamination, op10_near)}
 ORACLES: dict[str, str] = {"op2_chat": chat.ORACLE, "op5_warc": warc.ORACLE}
