@@ -21,9 +21,11 @@ from .fingerprints import _let
 #: The known forms, in their order. Name, pattern, a cheaper pattern that every match contains, group whose length counts, least length.
 FORMS = (
     ("assign", r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", r"(?i)passw|secret|token|api_?key", 2, 12),
-    ("access", r"AKIA[A-Z0-9]+", r"AKIA", 0, 18),
-    ("hex", r"[0-9a-f]+", r"[0-9a-f]{16}", 0, 16),
+    ("access", r"AKIA[A-Z0-9]{14,}", r"AKIA", 0, 18),
+    ("hex", r"[0-9a-f]{16,}", r"[0-9a-f]{16}", 0, 16),
 )
+# The last two state the least length in the pattern: a shorter maximal run has no longer match within it, so
+# the spans are those of the open pattern with short matches dropped. A failing assignment may hide a later one, so it can't.
 
 
 @dataclass(frozen=True)
