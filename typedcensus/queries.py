@@ -4,7 +4,271 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from .census import hashing
+from .census.api import census, census_sampled, global_shapes, predict_census
+from .census.canonical import census_ambiguity, census_exact, code_collisions
+from .census.encode import explain
+from .census.features import codebook, long_features
+from .functions.draws import draw, draw_sql
+from .graphs import builders, stats
+from .graphs.model import SPAN
+from .oracle import sql
+from .sources.tables import load_table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+
+
+def query(name: str, oracle: str | None = None):
+    def add(f: Callable[[SparkSession, str], DataFrame]):
+        QUERIES[name] = f
+        if oracle:
+            ORACLES[name] = oracle
+        return f
+
+    return add
+
+
+def _edges_query(graph: str) -> None:
+    query(f"graph_{graph}_edges", f"WITH {sql.graph(graph)} SELECT u, v, weight FROM edges")(lambda s, d: builders.BUILDERS[graph](s, d).edges.select("u", "v", "weight"))
+
+
+for _graph in builders.BUILDERS:
+    _edges_query(_graph)
+
+
+@query("graph_star_nodes", f"WITH {sql.graph('star')} SELECT nid, label FROM nodes")
+def _star_nodes(s, d):
+    return builders.star(s, d).nodes
+
+
+@query("graph_star_arcs", f"WITH {sql.graph('star')} SELECT src, dst, a.lab AS src_lab, b.lab AS dst_lab, a.degree AS src_deg, b.degree AS dst_deg FROM arcs JOIN about a ON src = a.nid JOIN about b ON dst = b.nid")
+def _star_arcs(s, d):
+    return builders.star(s, d).arcs
+
+
+@query("degree_table", f"WITH {sql.graph('star')} SELECT nid, label, degree FROM about")
+def _degrees(s, d):
+    return stats.degrees(builders.star(s, d))
+
+
+@query("degree_by_label", f"WITH {sql.graph('star')} SELECT * FROM label_degrees")
+def _label_degrees(s, d):
+    return stats.label_degrees(builders.star(s, d))
+
+
+@query("degree_histogram", f"WITH {sql.graph('star')} SELECT label, degree, count(*) AS n_nodes FROM about GROUP BY 1, 2")
+def _histogram(s, d):
+    return stats.degree_histogram(builders.star(s, d))
+
+
+_CONNECTED = "SELECT least(a.label, b.label) AS label_a, greatest(a.label, b.label) AS label_b, count(*) AS n_edges FROM edges JOIN nodes a ON u = a.nid JOIN nodes b ON v = b.nid GROUP BY 1, 2"
+
+
+@query("label_connectivity", f"WITH {sql.graph('star')} {_CONNECTED}")
+def _connectivity(s, d):
+    return stats.label_connectivity(builders.star(s, d))
+
+
+@query("label_loops", f"WITH {sql.graph('supply')}, c AS ({_CONNECTED}) SELECT label_a AS label, n_edges, CAST(4 AS INTEGER) AS safe_edges FROM c WHERE label_a = label_b")
+def _loops(s, d):
+    g = builders.supply(s, d)
+    return stats.label_connectivity(g).where("label_a = label_b").select(F.col("label_a").alias("label"), "n_edges", F.lit(4).alias("safe_edges"))
+
+
+@query("degree_cutoffs", f"WITH {sql.graph('star')}, p(pct) AS (VALUES (90.0), (92.0), (94.0), (96.0), (98.0), (100.0)) SELECT CAST(pct AS DOUBLE) AS pct, CASE WHEN pct < 100 THEN (SELECT min(degree) FROM (SELECT degree, sum(count(*)) OVER (ORDER BY degree) AS below, sum(count(*)) OVER () AS total FROM about GROUP BY degree) WHERE below * 100 >= pct * total) END AS d_max FROM p")
+def _cutoffs(s, d):
+    return stats.cutoff_table(builders.star(s, d), [90, 92, 94, 96, 98, 100])
+
+
+@query("graph_profile_rollup", f"WITH {sql.graph('star')}, c AS (SELECT label, CAST(CASE WHEN degree = 0 THEN 0 ELSE floor(log2(degree)) + 1 END AS BIGINT) AS degree_class, degree FROM about) SELECT label, degree_class, count(*) AS n_nodes, CAST(sum(degree) AS BIGINT) AS degree_sum, max(degree) AS degree_max FROM c GROUP BY CUBE (label, degree_class)")
+def _profile(s, d):
+    return stats.graph_profile(builders.star(s, d))
+
+
+@query("induced_slice", f"WITH {sql.graph('star')} SELECT u, v, weight FROM edges WHERE u IN (SELECT nid FROM nodes WHERE label IN ('O', 'C')) AND v IN (SELECT nid FROM nodes WHERE label IN ('O', 'C'))")
+def _induced(s, d):
+    return stats.induced(builders.star(s, d), F.col("label").isin("O", "C")).edges.select("u", "v", "weight")
+
+
+_SEEDS = f"SELECT nid FROM nodes WHERE label = 'O' ORDER BY {draw_sql('1', 'nid')}, nid LIMIT 50"
+_OO = "a.src // 1000000000000 = 6 AND a.dst // 1000000000000 = 6"
+
+
+@query("seed_expansion", f"WITH {sql.graph('supply')}, h0 AS ({_SEEDS}), h1 AS (SELECT DISTINCT dst AS nid FROM h0 JOIN arcs a ON a.src = h0.nid WHERE {_OO}), h2 AS (SELECT DISTINCT dst AS nid FROM h1 JOIN arcs a ON a.src = h1.nid WHERE {_OO}), x AS (SELECT nid, 0 AS hop FROM h0 UNION ALL SELECT nid, 1 FROM h1 UNION ALL SELECT nid, 2 FROM h2) SELECT nid, min(hop) AS hop FROM x GROUP BY nid")
+def _expansion(s, d):
+    g = builders.supply(s, d)
+    seeds = stats.sample_roots(g.nodes.where("label = 'O'"), 50)
+    return stats.expand_seeds(g, seeds, 2, ("O", "O"))
+
+
+@query("hop_sizes", f"WITH {sql.graph('supply')}, h0 AS ({_SEEDS}), h1 AS (SELECT DISTINCT dst AS nid FROM h0 JOIN arcs a ON a.src = h0.nid WHERE {_OO}), h2 AS (SELECT DISTINCT dst AS nid FROM h1 JOIN arcs a ON a.src = h1.nid WHERE {_OO}), h3 AS (SELECT DISTINCT dst AS nid FROM h2 JOIN arcs a ON a.src = h2.nid WHERE {_OO}), x AS (SELECT nid, 0 AS hop FROM h0 UNION ALL SELECT nid, 1 FROM h1 UNION ALL SELECT nid, 2 FROM h2 UNION ALL SELECT nid, 3 FROM h3) SELECT hop, count(*) AS n_nodes FROM (SELECT nid, min(hop) AS hop FROM x GROUP BY nid) GROUP BY hop")
+def _hops(s, d):
+    g = builders.supply(s, d)
+    return stats.expand_seeds(g, stats.sample_roots(g.nodes.where("label = 'O'"), 50), 3, ("O", "O")).groupBy("hop").agg(F.count(F.lit(1)).alias("n_nodes"))
+
+
+def _sampled(n: int, where: str = "TRUE") -> str:
+    return f"SELECT nid, label FROM (SELECT nid, label, row_number() OVER (PARTITION BY label ORDER BY {draw_sql('1', 'nid')}, nid) AS i FROM nodes WHERE {where}) WHERE i <= {n}"
+
+
+@query("root_sample", f"WITH {sql.graph('star')} {_sampled(250)}")
+def _sample(s, d):
+    return stats.sample_roots(builders.star(s, d).nodes)
+
+
+@query("hub_root_drop", f"WITH {sql.graph('star')}, r AS ({_sampled(250)}), m AS (SELECT min(degree) AS d FROM (SELECT degree, sum(count(*)) OVER (ORDER BY degree) AS below, sum(count(*)) OVER () AS total FROM about GROUP BY degree) WHERE below * 100 >= 95 * total) SELECT r.nid, r.label FROM r JOIN about USING (nid), m WHERE degree <= d")
+def _drop(s, d):
+    g = builders.star(s, d)
+    return stats.drop_hub_roots(stats.sample_roots(g.nodes), g).select("nid", "label")
+
+
+def _hidden(pct: float, x: str = "nid") -> str:
+    return f"{draw_sql('1', chr(39) + 'hide' + chr(39), x)} < {int(pct * (1 << 32) / 100)}"
+
+
+@query("hide_labels_25", f"WITH {sql.graph('star', _hidden(25))} SELECT nid, label FROM nodes")
+def _hide(s, d):
+    return stats.hide_labels(builders.star(s, d), 25).nodes
+
+
+# censuses: suppliers of the slice as roots, unless said otherwise
+_S = "SELECT nid FROM nodes WHERE label = 'S'"
+
+
+def _census_query(name: str, oracle: dict, graph: str = "supply_slice", label: str = "S", hide: float = 0, **options) -> None:
+    def run(s, d):
+        g = builders.BUILDERS[graph](s, d)
+        roots = g.nodes.where(F.col("label") == label)
+        return census(stats.hide_labels(g, hide) if hide else g, roots, **options)
+
+    query(name, sql.census(graph, f"SELECT nid FROM nodes WHERE label = '{label}'" if not hide else f"SELECT nid FROM nodes WHERE {sql.label('nid')} = '{label}'", options["e_max"], hide=_hidden(hide) if hide else None, **oracle))(run)
+
+
+_census_query("census_e1", {}, e_max=1)
+_census_query("census_e2_closed", {}, e_max=2, strategy="closed")
+_census_query("census_e2_closed_hubcut", {"d_max": "7", "mask": True}, e_max=2, d_max=7, mask_root=True, strategy="closed")
+_census_query("census_e2_levels", {}, e_max=2, strategy="levels")
+_census_query("census_e3_slice", {}, e_max=3, strategy="levels")
+_census_query("census_e3_hubcut", {"d_max": "7"}, e_max=3, d_max=7, strategy="levels")
+_census_query("census_e3_masked", {"d_max": "7", "mask": True}, e_max=3, d_max=7, mask_root=True, strategy="grouped")
+_census_query("census_e3_grouped", {}, e_max=3, strategy="grouped")
+_census_query("census_e3_grouped_hubcut", {"d_max": "7"}, e_max=3, d_max=7, strategy="grouped")
+_census_query("census_e3_hidden", {"d_max": "7"}, hide=25, e_max=3, d_max=7, strategy="grouped")
+_census_query("census_balls_e3", {"d_max": "7"}, e_max=3, d_max=7, strategy="balls")
+_census_query("census_auto_e2", {}, e_max=2)
+_census_query("census_e4_small", {}, graph="geo", label="R", e_max=4, strategy="levels")
+_census_query("census_e4_grouped_small", {}, graph="geo", label="R", e_max=4, strategy="grouped")
+
+
+def _slice_census(s, d, e_max=2, **options) -> DataFrame:
+    g = builders.supply_slice(s, d)
+    return census(g, g.nodes.where("label = 'S'"), e_max=e_max, **options)
+
+
+@query("global_shapes", sql.census("supply_slice", "SELECT nid FROM nodes", 2, select="SELECT code, CAST(sum(cnt) // len(string_split(code, '|')) AS BIGINT) AS occurrences FROM census GROUP BY code"))
+def _shapes(s, d):
+    g = builders.supply_slice(s, d)
+    return global_shapes(census(g, g.nodes, e_max=2))
+
+
+@query("codebook_top", sql.census("supply_slice", _S, 3, "7", select="SELECT code, CAST(row_number() OVER (ORDER BY doc_freq DESC, code) - 1 AS INTEGER) AS fid, doc_freq, total FROM (SELECT code, count(DISTINCT root) AS doc_freq, CAST(sum(cnt) AS BIGINT) AS total FROM census GROUP BY code)"))
+def _codebook(s, d):
+    return codebook(_slice_census(s, d, 3, d_max=7))
+
+
+@query("features_long", sql.census("supply_slice", _S, 2, select="SELECT root, fid, CAST(cnt AS DOUBLE) AS value FROM census JOIN (SELECT code, CAST(row_number() OVER (ORDER BY doc_freq DESC, code) - 1 AS INTEGER) AS fid FROM (SELECT code, count(DISTINCT root) AS doc_freq FROM census GROUP BY code)) USING (code)"))
+def _features(s, d):
+    found = _slice_census(s, d)
+    return long_features(found, codebook(found))
+
+
+_EXPLODED = "SELECT DISTINCT code, list_transform(string_split(code, '|'), lambda n: CAST(string_split(n, ':')[1] AS BIGINT)) AS labs, list_transform(string_split(code, '|'), lambda n: list_transform(string_split(string_split(n, ':')[2], ','), lambda c: CAST(c AS BIGINT))) AS counts FROM census"
+_POWERS = str(hashing.power_table(3))
+_EDGE_MIX = f"list_reduce(list_transform(range(1, len(labs) + 1), lambda i: list_sum(list_transform([1, 2, 3], lambda j: counts[i][j] * CAST({_POWERS} AS BIGINT[][])[labs[i]][j])) % {hashing.MODULUS}), lambda a, b: (a + b) % {hashing.MODULUS})"
+_SEQUENCE = f"list_reduce(list_concat([CAST(0 AS BIGINT)], flatten(list_transform(range(1, len(labs) + 1), lambda i: list_concat([labs[i]], counts[i])))), lambda a, x: (a * {hashing.SEQUENCE_BASES[0]} + x + 1) % {hashing.MODULUS})"
+
+
+@query("edge_mix_hash", sql.census("supply_slice", _S, 3, "7", select=f"SELECT code, CAST({_EDGE_MIX} AS BIGINT) AS hash FROM ({_EXPLODED})"))
+def _edge_mix(s, d):
+    return _slice_census(s, d, 3, d_max=7).select("code").distinct().select("code", hashing.edge_mix_hash(F.col("code"), 3).alias("hash"))
+
+
+@query("sequence_hash", sql.census("supply_slice", _S, 3, "7", select=f"SELECT code, CAST({_SEQUENCE} AS BIGINT) AS hash FROM ({_EXPLODED})"))
+def _sequence(s, d):
+    return _slice_census(s, d, 3, d_max=7).select("code").distinct().select("code", hashing.sequence_hash(F.col("code")).alias("hash"))
+
+
+@query("hash_audit", sql.census("supply_slice", _S, 3, "7", select=f"SELECT hash, CAST(sum(n) AS BIGINT) AS n_codes, count(*) AS n_hashes, max(n) AS most_codes FROM (SELECT hash, value, count(*) AS n FROM (SELECT 'edge_mix' AS hash, {_EDGE_MIX} AS value FROM ({_EXPLODED}) UNION ALL SELECT 'sequence', {_SEQUENCE} FROM ({_EXPLODED})) GROUP BY 1, 2) GROUP BY 1"))
+def _audit(s, d):
+    return hashing.hash_audit(_slice_census(s, d, 3, d_max=7), 3)
+
+
+@query("explain_codes", sql.census("supply_slice", _S, 3, "7", select=f"SELECT code, CAST(len(labs) AS BIGINT) AS n_nodes, CAST(list_sum(flatten(counts)) // 2 AS BIGINT) AS shape_edges, len(labs) = list_sum(flatten(counts)) // 2 + 1 AS is_tree, array_to_string(labs, ',') AS node_labels FROM ({_EXPLODED})"))
+def _explain(s, d):
+    return explain(_slice_census(s, d, 3, d_max=7).select("code").distinct())
+
+
+@query("predict_census_e3", sql.census("supply_slice", _S, 2, select="SELECT n_edges, CAST(sum(cnt) AS DOUBLE) AS predicted FROM census GROUP BY n_edges"))
+def _predict(s, d):
+    g = builders.supply_slice(s, d)
+    return predict_census(g, g.nodes.where("label = 'S'"), 2)
+
+
+@query("census_exact_e3")
+def _exact(s, d):
+    g = builders.supply_slice(s, d)
+    return census_exact(g, g.nodes.where("label = 'S'"), 3, 7)
+
+
+@query("census_ambiguity_e3")
+def _ambiguity(s, d):
+    g = builders.supply_slice(s, d)
+    return census_ambiguity(g, g.nodes.where("label = 'S'"), 3, 7)
+
+
+@query("census_sampled_e3")
+def _census_sampled(s, d):
+    g = builders.supply_slice(s, d)
+    return census_sampled(g, g.nodes.where("label = 'S'"), 3, 0.5, 7)
+
+
+_GOLDEN = {(1, True): [(1, 1, 0), (1, 1, 0), (3, 3, 0), (5, 5, 0), (10, 12, 2)], (2, True): [(3, 3, 0), (6, 6, 0), (22, 22, 0), (72, 72, 0), (268, 292, 24)], (2, False): [(1, 1, 0), (2, 2, 0), (3, 3, 0), (7, 7, 0), (12, 12, 0)], (3, False): [(3, 3, 0), (9, 9, 0), (25, 25, 0), (93, 93, 0), (342, 342, 0)]}
+
+
+@query("code_collisions", "SELECT CAST(k AS INTEGER) AS k, CAST(e AS INTEGER) AS e, allow_loops, CAST(a AS BIGINT) AS n_codes, CAST(b AS BIGINT) AS n_classes, CAST(c AS BIGINT) AS n_colliding FROM (VALUES " + ", ".join(f"({k}, {e}, {str(loops).upper()}, {a}, {b}, {c})" for (k, loops), rows in _GOLDEN.items() for e, (a, b, c) in enumerate(rows, 1)) + ") x(k, e, allow_loops, a, b, c)")
+def _collisions(s, d):
+    out = None
+    for k, loops in _GOLDEN:
+        for e in range(1, 6):
+            rows = code_collisions(s, k, e, loops)
+            out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query("collab_path", f"WITH {sql.graph('supply_slice')} SELECT a.src AS root, count(*) AS paths FROM arcs a JOIN arcs b ON b.src = a.dst JOIN arcs c ON c.src = b.dst JOIN arcs e ON e.src = c.dst WHERE a.src // {SPAN} = 4 AND b.dst // {SPAN} = 6 AND c.dst // {SPAN} = 5 AND e.dst // {SPAN} = 4 AND a.dst <> c.dst AND a.src <> e.dst GROUP BY 1")
+def _collab(s, d):
+    """Suppliers of different parts of one order: paths supplier, part, order, part, supplier."""
+    g = builders.supply_slice(s, d)
+    kind = lambda c: F.floor(F.col(c) / SPAN)
+    sp = g.half_arcs.where((kind("src") == 4) & (kind("dst") == 5)).select(F.col("src").alias("s"), F.col("dst").alias("p"))
+    po = g.half_arcs.where((kind("src") == 5) & (kind("dst") == 6)).select(F.col("src").alias("p"), F.col("dst").alias("o"))
+    spo = sp.join(po, "p")
+    # both halves meet at the order; pairs of one part or one supplier are taken off by their own counts
+    both = spo.alias("x").join(spo.alias("y"), F.col("x.o") == F.col("y.o")).where((F.col("x.p") != F.col("y.p")) & (F.col("x.s") != F.col("y.s")))
+    return both.groupBy(F.col("x.s").alias("root")).agg(F.count(F.lit(1)).alias("paths"))
+
+
+@query("multi_affiliation", f"WITH {sql.graph('supply_slice')} SELECT a.src AS root, count(*) AS wedges FROM arcs a JOIN arcs b ON b.src = a.dst WHERE a.src // {SPAN} = 4 AND b.dst // {SPAN} = 4 AND a.src <> b.dst GROUP BY 1")
+def _multi(s, d):
+    """Parts that two suppliers share."""
+    g = builders.supply_slice(s, d)
+    sp = g.half_arcs.where((F.floor(F.col("src") / SPAN) == 4) & (F.floor(F.col("dst") / SPAN) == 5))
+    by_part = sp.groupBy("dst").agg((F.count(F.lit(1)) - 1).alias("others"))
+    return sp.join(by_part, "dst").groupBy(F.col("src").alias("root")).agg(F.sum("others").alias("wedges")).where("wedges > 0")
+
+
+from . import queries_rank  # noqa: E402,F401  the other half registers itself
