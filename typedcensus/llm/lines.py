@@ -181,13 +181,18 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
         big = np.repeat(size, size) > PAIRWISE
         index = np.arange(len(word))
         us, vs = [], []
-        i = index[(index != first) & ~big]
+        # the hub of a group is its least key: variants of one line share many groups, and so mostly one hub
+        group = np.repeat(np.arange(len(start)), size)
+        least = np.minimum.reduceat(key, start)
+        at_hub = np.flatnonzero(key == least[group])
+        hub = at_hub[np.searchsorted(group[at_hub], np.arange(len(start)))][group]
+        i = index[(index != hub) & ~big]
         near = np.zeros(len(word), bool)
-        ok = passes(*args, first[i], i)
-        us.append(first[i[ok]])
+        ok = passes(*args, hub[i], i)
+        us.append(hub[i[ok]])
         vs.append(i[ok])
         near[i[ok]] = True
-        near[start] = True
+        near[hub] = True
         last = first + np.repeat(size, size)
         i, shift = index[~big], 1
         while len(i):
