@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.draws import RANGE, draw
+from ..session import written
 from .model import UNLABELED, TypedGraph
 
 
@@ -76,14 +77,18 @@ def induced(g: TypedGraph, condition: Column) -> TypedGraph:
 
 def expand_seeds(g: TypedGraph, seeds: DataFrame, hops: int = 2, via: tuple[str, str] | None = None) -> DataFrame:
     """nid, hop: nodes within `hops` of the seeds, over edges between the two labels of `via` only if that is given."""
-    arcs = g.arcs.select("src", "dst", "src_lab", "dst_lab")
+    arcs = g.half_arcs
     if via:
-        a, b = (g.label_order.index(x) + 1 for x in via)
-        arcs = arcs.where(((F.col("src_lab") == a) & (F.col("dst_lab") == b)) | ((F.col("src_lab") == b) & (F.col("dst_lab") == a)))
+        ends = g.nodes.where(F.col("label").isin(*via))
+        about = [ends.select(F.col("nid").alias(c), F.col("label").alias(f"{c}_label")) for c in ("src", "dst")]
+        a, b = via
+        arcs = arcs.join(about[0], "src").join(about[1], "dst").where(((F.col("src_label") == a) & (F.col("dst_label") == b)) | ((F.col("src_label") == b) & (F.col("dst_label") == a))).select("src", "dst")
+    # every hop reads the arcs again: they are made once
+    arcs = written(arcs, "expansion-arcs")
     found = seeds.select("nid").distinct().withColumn("hop", F.lit(0))
     for hop in range(1, hops + 1):
         reached = found.where(F.col("hop") == hop - 1).join(arcs, F.col("nid") == F.col("src")).select(F.col("dst").alias("nid")).distinct()
-        found = found.unionByName(reached.join(found, "nid", "left_anti").withColumn("hop", F.lit(hop)))
+        found = written(found.unionByName(reached.join(found, "nid", "left_anti").withColumn("hop", F.lit(hop))), "expansion")
     return found
 
 

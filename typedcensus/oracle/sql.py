@@ -52,7 +52,7 @@ label_degrees AS (SELECT src AS nid, lab AS dst_lab, CAST(count(*) AS BIGINT) AS
 def census(name: str, roots: str, e_max: int, d_max: str | None = None, mask: bool = False, hide: str | None = None, select: str = "SELECT root, code, n_edges, cnt FROM census", min_edges: int = 1) -> str:
     """The census by growing and merging whole edge sets in a recursive statement; roots is a SELECT of nid."""
     k = len(ORDERS[name]) + bool(hide) + mask
-    is_open = f"(at = root OR at IN (SELECT nid FROM about WHERE degree <= {d_max}))" if d_max is not None else "TRUE"
+    is_open = f"(stem = root OR stem IN (SELECT nid FROM about WHERE degree <= {d_max}))" if d_max is not None else "TRUE"
     counts = ", ".join(f"count(*) FILTER (WHERE far = {i}) AS t{i}" for i in range(1, k + 1))
     order = ", ".join(["lab DESC", *(f"t{i} DESC" for i in range(1, k + 1))])
     text = "lab || ':' || " + " || ',' || ".join(f"t{i}" for i in range(1, k + 1))
@@ -64,7 +64,7 @@ grown AS (
   SELECT nid AS root, [nid] AS members, CAST([] AS BIGINT[]) AS picked FROM ({roots})
   UNION
   SELECT root, list_sort(list_distinct(list_append(members, dst))), list_sort(list_append(picked, eid))
-  FROM (SELECT root, members, picked, unnest(members) AS at FROM grown WHERE len(picked) < {e_max}) JOIN moves ON src = at
+  FROM (SELECT root, members, picked, unnest(members) AS stem FROM grown WHERE len(picked) < {e_max}) JOIN moves ON src = stem
   WHERE NOT list_contains(picked, eid) AND {is_open}
 ),
 sets AS (SELECT row_number() OVER () AS sid, root, picked FROM grown WHERE len(picked) >= {min_edges}),
