@@ -45,9 +45,12 @@ def _classic(s, d, *names):
     return _rounded(R.classic_features(p, a, lines).where(F.col("name").isin(*names)), "value")
 
 
-@query("relevance_normalised", f"WITH {REL}, acc AS (SELECT venue, year, count(*) AS accepted FROM p WHERE is_full GROUP BY 1, 2) SELECT entity, venue, year, 'rel_normalised' AS name, round(rel / accepted, 6) AS value FROM rel JOIN acc USING (venue, year)")
+@query("relevance_normalised", f"WITH {REL}, acc AS (SELECT venue, year, count(*) AS accepted FROM p WHERE is_full GROUP BY 1, 2) SELECT entity, venue, year, 'rel_normalised' AS name, round(round(rel / accepted, 9), 6) AS value FROM rel JOIN acc USING (venue, year)")
 def _normalised(s, d):
-    return _classic(s, d, "rel_normalised")
+    p, a, lines, _ = _rows(s, d)
+    # halves such as 0.0084375 are cleared of the noise of summation first
+    found = R.classic_features(p, a, lines).where("name = 'rel_normalised'")
+    return found.withColumn("value", F.round(F.round("value", 9), 6))
 
 
 _COUNTED = "SELECT entity, venue, year, '{0}' AS name, CAST({1} AS DOUBLE) AS value FROM a JOIN p USING (paper) GROUP BY 1, 2, 3"
