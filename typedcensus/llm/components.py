@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise
@@ -20,11 +20,10 @@ def _large_star(edges: DataFrame) -> DataFrame:
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
-    """A node and its smaller neighbours are linked to the least of them."""
+    """A node and its smaller neighbours are linked to the least of them. A node's smaller neighbours are few, so a window finds it without a join."""
     down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
-    least = down.groupBy("u").agg(F.min("v").alias("m"))
-    linked = down.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
-    return linked.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
+    met = down.withColumn("m", F.min("v").over(Window.partitionBy("u")))
+    return met.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").unionByName(met.select("u", F.col("m").alias("v"))).distinct()
 
 
 def connected_components(edges: DataFrame, name: str = "components") -> DataFrame:
@@ -35,7 +34,7 @@ def connected_components(edges: DataFrame, name: str = "components") -> DataFram
     components' size; each is written to the shared folder. edges: u, v as longs;
     loops and repeated links are allowed, null ends are not.
     """
-    now = materialise(edges.where("u <> v").select("u", "v").distinct(), name)
+    now = materialise(_small_star(edges.where("u <> v").select("u", "v")), name)
     seen = None
     while True:
         mark = now.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
