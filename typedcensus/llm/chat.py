@@ -14,6 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import materialise
+
 #: Turns that roll in one window; longer conversations are put together from blocks.
 BLOCK = 256
 
@@ -72,7 +74,7 @@ def collapse_and_render(conversations: DataFrame) -> DataFrame:
     the same. An empty table gives no rows; other columns are not read. The
     texts are shuffled once, those of kept conversations only.
     """
-    kept = maximal_conversations(conversations)
+    kept = materialise(maximal_conversations(conversations), "chat-kept")
     turns = turn_rows(conversations)
     ours = turns.alias("t").join(kept.select(F.col("conv_id").alias("kept_id")), F.col("t.conv_id").eqNullSafe(F.col("kept_id")), "left_semi")
     text = render(ours)

@@ -115,6 +115,14 @@ def fingerprints(docs: DataFrame, bins: int = 256, bits: int = 8, k: int = 5) ->
     return with_sig.withColumn("fingerprint", packed(F.col("signature"), bits))
 
 
+def _bounds_below(bounds: list[int], key: Column) -> Column:
+    """How many of the sorted bounds are below the key, by one look at every n-th bound and one between two of these, n their root."""
+    n = int(len(bounds) ** 0.5) + 1
+    coarse, whole = F.lit(bounds[n - 1 :: n] or bounds[-1:]).cast("array<bigint>"), F.lit(bounds).cast("array<bigint>")
+    skipped = F.size(F.filter(coarse, lambda b: b < key)) * n if len(bounds) >= n else F.lit(0)
+    return skipped + F.size(F.filter(F.slice(whole, skipped + 1, F.lit(n)), lambda b: b < key))
+
+
 def with_next(docs: DataFrame, columns: list[str], prepare, per_partition: int = 4) -> DataFrame:
     """Each row with its successor's columns, by descending doc_id; the last row is followed by the first.
 
@@ -128,7 +136,7 @@ def with_next(docs: DataFrame, columns: list[str], prepare, per_partition: int =
     ranges = max(2, per_partition * partitions(spark))
     bounds = docs.select(F.percentile_approx(key, [i / ranges for i in range(1, ranges)], 10_000)).first()[0]
     bounds = sorted(set(bounds or []))
-    dealt = docs.withColumn("key", key).withColumn("part", F.size(F.filter(F.lit(bounds).cast("array<bigint>"), lambda b: b < F.col("key"))) if bounds else F.lit(0))
+    dealt = docs.withColumn("key", key).withColumn("part", _bounds_below(bounds, F.col("key")) if bounds else F.lit(0))
     tops = {r["part"]: (r["top"], r["text"]) for r in dealt.groupBy("part").agg(F.max("key").alias("top")).join(dealt.select("part", F.col("key").alias("top"), "text"), ["part", "top"]).groupBy("part", "top").agg(F.min(F.xxhash64("text")).alias("text")).collect()}
     parts = sorted(tops)
     if not parts:
