@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -314,7 +315,7 @@ def _daily(s, d):
 def _stream_degrees(s, d):
     """Degrees summed from the batches of a stream; equal to those of the whole table."""
     events = s.readStream.schema(load_table(s, d, "events").schema).parquet(f"{d}/events.parquet*")
-    folder = f"{(s.conf.get('spark.checkpoint.dir', None) or 'file://' + tempfile.mkdtemp()).rstrip('/')}/stream-degrees-{id(events)}"
+    folder = f"{(s.conf.get('spark.checkpoint.dir', None) or 'file://' + tempfile.mkdtemp()).rstrip('/')}/stream-degrees-{uuid.uuid4().hex}"
     graph_stream.degrees_by_batch(graph_stream.edge_stream(events), folder).start().awaitTermination()
     return s.read.parquet(folder).groupBy("nid").agg(F.sum("degree").alias("degree"))
 
