@@ -125,6 +125,24 @@ def line_table(docs: DataFrame, counts: np.ndarray, share: Fraction, least_words
     return text_table(docs).mapInArrow(prepare, "doc_id long, line_no int, key long, n int, bits binary, prefix array<int>")
 
 
+def spanning(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links of each node to the least of its component under the links (u, v): as few as connect the same nodes."""
+    nodes, place = np.unique(np.concatenate([u, v]), return_inverse=True)
+    a, b = place[: len(u)], place[len(u) :]
+    label = np.arange(len(nodes))
+    while True:
+        low = np.minimum(label[a], label[b])
+        new = label.copy()
+        np.minimum.at(new, a, low)
+        np.minimum.at(new, b, low)
+        new = new[new]
+        if (new == label).all():
+            break
+        label = new
+    moved = label != np.arange(len(nodes))
+    return nodes[label[moved]], nodes[moved]
+
+
 def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
     """Rows (u, v) that connect all lines that share an index word and pass the filters; entries: word, n, place, key, bits."""
     p, q = share.numerator, share.denominator
@@ -211,9 +229,7 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
             pivots(s, s + m, args, far)
         us.append(np.array([x for x, _ in far], np.int64))
         vs.append(np.array([y for _, y in far], np.int64))
-        u, v = key[np.concatenate(us)], key[np.concatenate(vs)]
-        pairs = np.unique(np.stack([np.minimum(u, v), np.maximum(u, v)], axis=1), axis=0)
-        return pairs[pairs[:, 0] != pairs[:, 1]].T
+        return spanning(key[np.concatenate(us)], key[np.concatenate(vs)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def arrays(batch: pa.RecordBatch):
