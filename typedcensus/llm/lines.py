@@ -25,6 +25,8 @@ from .components import connected_components
 
 #: Word counts are kept in this many buckets, a fixed table; words that share one count as equally rare.
 BUCKET_BITS = 20
+#: Tables that one group of a level adds up, and levels: two million tasks end in one table.
+FAN_IN, LEVELS = 128, 3
 _HASH_BITS, _RANK_BITS = 36, 7
 _LINES = 1 << 20
 #: A group of lines that share an index word compares pair by pair up to this size; beyond it, pivot by pivot.
@@ -44,24 +46,28 @@ def split_rows(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
 
 
 def count_words(docs: DataFrame) -> np.ndarray:
-    """Words of all documents by hash bucket. Tasks send a row for each bucket they met, and rows are summed apart, so no task holds another's table."""
-    buckets = 1 << BUCKET_BITS
+    """Words of all documents by hash bucket. Tasks send one fixed table each, in chunks; these are summed in levels, of at most FAN_IN tables a group."""
+    buckets, chunks = 1 << BUCKET_BITS, 64
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(buckets, np.int64)
         for _, data, offsets in text_steps(batches):
             words, _, _ = hashed_words(data, offsets, *byte_tables(SPACES, lower=False))
             total += np.bincount((words >> np.uint64(64 - BUCKET_BITS)).astype(np.int64), minlength=buckets)
-        met = np.flatnonzero(total)
-        for at in range(0, len(met), 1 << 16):
-            part = met[at : at + (1 << 16)]
-            yield pa.RecordBatch.from_pydict({"bucket": pa.array(part, pa.int32()), "n": pa.array(total[part])})
-
-    # at most a row a bucket comes to the driver, whatever the documents
-    found = text_table(docs).mapInArrow(count, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
-    out = np.zeros(buckets, np.int64)
-    out[found.column("bucket").to_numpy()] = found.column("n").to_numpy()
-    return out
+        if total.any():
+            yield pa.RecordBatch.from_pydict({"chunk": pa.array(range(chunks), pa.int32()), "counts": pa.array([c.tobytes() for c in total.reshape(chunks, -1)], pa.binary())})
+
+    def add(table: pa.Table) -> pa.Table:
+        total = sum(np.frombuffer(c.as_py(), np.int64) for c in table.column("counts"))
+        return pa.table({"team": table.column("team").slice(0, 1), "chunk": table.column("chunk").slice(0, 1), "counts": pa.array([total.tobytes()], pa.binary())})
+
+    rows = text_table(docs).mapInArrow(count, "chunk int, counts binary").select(F.spark_partition_id().alias("team"), "chunk", "counts")
+    for _ in range(LEVELS):
+        rows = rows.withColumn("team", (F.col("team") / FAN_IN).cast("int")).groupBy("team", "chunk").applyInArrow(add, "team int, chunk int, counts binary")
+    out = np.zeros((chunks, buckets // chunks), np.int64)
+    for r in rows.select("chunk", "counts").collect():
+        out[r["chunk"]] += np.frombuffer(r["counts"], np.int64)
+    return out.reshape(-1)
 
 
 def prefix_size(n: np.ndarray, share: Fraction) -> np.ndarray:
