@@ -236,17 +236,18 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def arrays(batch: pa.RecordBatch):
-            word, n, place, key = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(4))
-            bits = batch.column(4).cast(pa.large_binary())
+            at, place, key = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(3))
+            word, n = at >> 32, at & 0xFFFFFFFF
+            bits = batch.column(3).cast(pa.large_binary())
             offsets = np.frombuffer(bits.buffers()[1], np.int64, len(bits) + 1, bits.offset * 8)
             data = np.frombuffer(bits.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
             cells = np.diff(offsets) // 8
             eights = data.view(np.uint64) if len(data) % 8 == 0 and data.ctypes.data % 8 == 0 else np.frombuffer(data.tobytes(), np.uint64)
-            at = (offsets[:-1] - offsets[0]) // 8
+            cell = (offsets[:-1] - offsets[0]) // 8
             wide = np.zeros((len(n), 4), np.uint64)
-            narrow = eights[at].copy()
+            narrow = eights[cell].copy()
             full = np.flatnonzero(cells == 4)
-            wide[full] = eights[at[full][:, None] + np.arange(4)]
+            wide[full] = eights[cell[full][:, None] + np.arange(4)]
             narrow[full] = np.bitwise_or.reduce(wide[full], axis=1)
             return word, n.astype(np.int64), place.astype(np.int64), key, wide, narrow
 
@@ -266,7 +267,9 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
             u, v = groups(*held)
             yield pa.RecordBatch.from_pydict({"u": pa.array(u, pa.int64()), "v": pa.array(v, pa.int64())})
 
-    dealt = entries.select("word", "n", "place", "key", "bits").repartition("word").sortWithinPartitions("word", "n")
+    # word and length in one long: a single such key is sorted by radix
+    at = F.shiftleft(F.col("word").cast("long"), 32).bitwiseOR(F.col("n").cast("long"))
+    dealt = entries.select(at.alias("at"), "place", "key", "bits").repartition(F.shiftright("at", 32)).sortWithinPartitions("at")
     return dealt.mapInArrow(run, "u long, v long")
 
 
