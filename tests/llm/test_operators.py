@@ -222,6 +222,23 @@ def test_line_groups_over_the_pairwise_limit(spark, monkeypatch):
     assert got == dict(removed_by_force(values))
 
 
+def test_short_lines_go_too(spark, tmp_path):
+    """The query and the pipeline's stage judge lines of one and two words as well."""
+    import corpus_pipeline
+    from typedcensus.llm.queries import QUERIES
+
+    values = [*line_texts(), "Les.\nhttp://a/" + "x" * 300 + "\nno spaces", "Les. Les.\nspaces no\nLes. no", "http://a/" + "x" * 300, "one two three\none two", "three one two\ntwo three"]
+    frame(spark, values).write.parquet(f"{tmp_path}/documents.parquet")
+    want = removed_by_force(values, least=1)
+    assert want[len(values) - 3] == [0] and want[len(values) - 4] == [0, 1]
+    got = {r.doc_id: r.removed for r in QUERIES["op8_lines"](spark, str(tmp_path)).collect() if r.removed}
+    assert got == dict(want)
+    kept = {r.doc_id: r.text for r in corpus_pipeline.line_dedup(spark, frame(spark, values), str(tmp_path)).collect()}
+    for i, t in enumerate(values):
+        left = "\n".join(x for j, x in enumerate((t or "").split("\n")) if j not in want.get(i, []))
+        assert (kept[i] or "") == left if i in kept else not left.strip() and want[i]
+
+
 def test_decontamination(spark):
     rnd = random.Random(9)
     words = [f"q{i}" for i in range(40)]

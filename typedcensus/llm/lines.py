@@ -75,7 +75,7 @@ def prefix_size(n: np.ndarray, share: Fraction) -> np.ndarray:
 
 
 def line_table(docs: DataFrame, counts: np.ndarray, share: Fraction, least_words: int) -> DataFrame:
-    """A row for each line: doc_id, line_no, key (a hash of its word set; null below least_words), n, bits, prefix."""
+    """A row for each line: doc_id, line_no, key (a hash of its word set; null below least_words), n, bits, prefix (null and empty where no other word set can be similar)."""
     ranks = np.minimum((1 << _RANK_BITS) - 1, 5 * np.log2(1 + counts)).astype(np.uint8).tobytes()
     shared = docs.sparkSession.sparkContext.broadcast(ranks)
 
@@ -102,20 +102,25 @@ def line_table(docs: DataFrame, counts: np.ndarray, share: Fraction, least_words
                 n = np.bincount(of, minlength=to - at)
                 starts = np.concatenate([[0], np.cumsum(n)])
                 kept = n >= least_words
+                # a line of so few words is similar only to its own word set: its key settles it, and it is not indexed
+                indexed = kept & (n * (share.denominator - share.numerator) >= share.numerator)
                 filled = np.flatnonzero(n)
                 key = np.zeros(to - at, np.uint64)
                 wide = np.zeros((to - at, 4), np.uint64)
                 if len(filled):
-                    key[filled] = mix(np.add.reduceat(mix(word + one), starts[filled]) + n[filled].astype(np.uint64))
+                    # the least and greatest whole hash tell lines of one or two words apart by all 64 bits
+                    own = np.searchsorted(line[a:b] - at, filled)
+                    ends = mix(mix(np.minimum.reduceat(words[a:b], own)) + np.maximum.reduceat(words[a:b], own))
+                    key[filled] = mix(np.add.reduceat(mix(word + one), starts[filled]) + n[filled].astype(np.uint64) + ends)
                     slot, bit = (word >> np.uint64(6)) & np.uint64(3), one << (word & np.uint64(63))
                     for s in range(4):
                         wide[filled, s] = np.bitwise_or.reduceat(np.where(slot == s, bit, np.uint64(0)), starts[filled])
                 place = np.arange(len(of)) - starts[of]
-                p = np.where(kept, prefix_size(n, share), 0)
+                p = np.where(indexed, prefix_size(n, share), 0)
                 chosen = place < p[of]
                 prefix = (word[chosen] >> np.uint64(_HASH_BITS - 32)).astype(np.uint32).view(np.int32)
                 narrow = np.bitwise_or.reduce(wide, axis=1).view("V8")
-                bits = [(w.tobytes() if m > 64 else v.tobytes()) if k else None for w, v, m, k in zip(wide, narrow, n.tolist(), kept.tolist())]
+                bits = [(w.tobytes() if m > 64 else v.tobytes()) if k else None for w, v, m, k in zip(wide, narrow, n.tolist(), indexed.tolist())]
                 yield pa.RecordBatch.from_pydict({
                     "doc_id": batch.column(0).take(pa.array(doc_of[at:to])),
                     "line_no": pa.array(line_no[at:to], pa.int32()),
@@ -304,7 +309,8 @@ def repeated_lines(docs: DataFrame, threshold: float = 0.8, least_words: int = 3
     A line goes if a line of an earlier place, by (doc_id, line number), has a
     Jaccard similarity of at least the threshold; whether that one stays does not
     matter, so the result is the same in any order of work. Lines of fewer than
-    least_words distinct words always stay. A null text is one empty line. Rows
+    least_words distinct words always stay; with 1, as the query and the pipeline
+    ask, only lines without words do. A null text is one empty line. Rows
     with equal doc_id are taken as one document whose equal places are equal
     lines; a null doc_id comes before all others. Other columns are not read.
     """

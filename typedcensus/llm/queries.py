@@ -47,7 +47,7 @@ def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lines.repeated_lines(table(spark, sf_dir, "documents"))
+    return lines.repeated_lines(table(spark, sf_dir, "documents"), least_words=1)
 
 
 def op10_near(spark: SparkSession, sf_dir: str) -> DataFrame:
