@@ -278,6 +278,15 @@ def test_decontamination(spark):
     assert not any(r.contaminated for r in decontaminate.contamination(docs, bench.limit(0)).collect())
 
 
+def test_decontamination_in_blocks_keeps_rows_apart(spark):
+    items = [" ".join(f"p{i}x{j}" for j in range(15)) for i in range(12)]
+    rows = [(None, items[0]), (None, "clean words only"), (None, items[1] + " more"), (3, items[2]), (3, "short"), (3, items[2]), (3, "a b c " + items[3] + " " + items[4]), (4, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    whole, parts = (collections.Counter(map(tuple, decontaminate.contamination_digest(docs, bench, block_bytes=b).collect())) for b in (decontaminate.BLOCK_BYTES, 200))
+    assert sum(whole.values()) == len(rows) and parts == whole
+
+
 def test_near_classes(spark, docs):
     values = texts()
     rows = {i: shingles(t) for i, t in enumerate(values)}

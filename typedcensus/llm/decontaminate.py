@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_tables, grams, hashed_words, text_steps, text_table
+from .common import byte_tables, grams, hashed_words, materialise, text_steps, text_table
 
 #: Words are runs of digits, letters and anything outside ASCII; A-Z count as a-z.
 _GAPS = bytes([*range(0x00, 0x30), *range(0x3A, 0x61), *range(0x7B, 0x80)])
@@ -123,7 +123,8 @@ def _member(values: np.ndarray, kept: np.ndarray) -> np.ndarray:
 
 
 def find_overlaps(docs: DataFrame, items: list[tuple[str, str]], window: int, k: int) -> DataFrame:
-    """One pass over the documents for one block of items: doc_id, n_words, spans of hit words, item ids."""
+    """One pass over the documents for one block of items: n_words, spans of hit words, item ids, and the documents' columns but the text."""
+    keys = [c for c in docs.columns if c != "text"]
     span_type = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -135,9 +136,9 @@ def find_overlaps(docs: DataFrame, items: list[tuple[str, str]], window: int, k:
                 edges = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
                 spans[r] = [{"start": int(a), "end": int(b)} for a, b in edges.reshape(-1, 2)]
                 names[r] = sorted({index.names[n] for n in of})
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n_words": pa.array(counts, pa.int64()), "spans": pa.array(spans, span_type), "items": pa.array(names, pa.list_(pa.string()))})
+            yield pa.RecordBatch.from_pydict({**{c: batch.column(c) for c in keys}, "n_words": pa.array(counts, pa.int64()), "spans": pa.array(spans, span_type), "items": pa.array(names, pa.list_(pa.string()))})
 
-    return text_table(docs).mapInArrow(find, "doc_id long, n_words long, spans array<struct<start: long, end: long>>, items array<string>")
+    return docs.mapInArrow(find, ", ".join(f"{c} long" for c in keys) + ", n_words long, spans array<struct<start: long, end: long>>, items array<string>")
 
 
 def item_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[str, str]]]:
@@ -175,19 +176,23 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: in
 
     The benchmark is measured first. Up to block_bytes of it go to the workers in
     one pass over the documents; a larger one is split into blocks of whole items
-    by a hash of the item, with a pass each, and the rows of a document are put
-    together again, so a result never depends on the block size.
+    by a hash of the item, with a pass each over the documents, written once with
+    a number for each row; what the passes find is put together by that number, so
+    a result never depends on the block size.
 
     Null texts have no words; items without words are never hit; a null item_id
-    is written as an empty string. Rows of documents that repeat, doc_id and
-    text, count as one row when there is more than one block and are kept apart
-    otherwise. An empty benchmark hits nothing. Other columns are not read.
+    is written as an empty string. Rows of documents stay apart whatever they
+    share, null or repeated doc_ids too. An empty benchmark hits nothing. Other
+    columns are not read.
     """
     docs = text_table(docs)
-    passes = [find_overlaps(docs, items, window, k) for items in item_blocks(benchmark, block_bytes)]
+    blocks = list(item_blocks(benchmark, block_bytes))
+    if len(blocks) > 1:
+        docs = materialise(docs.withColumn("row", F.monotonically_increasing_id()), "numbered-documents")
+    passes = [find_overlaps(docs, items, window, k) for items in blocks]
     found = passes[0]
     if len(passes) > 1:
-        found = reduce(DataFrame.unionByName, passes).groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
+        found = reduce(DataFrame.unionByName, passes).groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items")).drop("row")
     return found.withColumn("contaminated", F.size("spans") > 0)
 
 
