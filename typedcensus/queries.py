@@ -163,6 +163,8 @@ _census_query("census_auto_e2", {}, e_max=2)
 _census_query("census_e4_small", {}, graph="geo", label="R", e_max=4, strategy="levels")
 _census_query("census_e4_grouped_small", {}, graph="geo", label="R", e_max=4, strategy="grouped")
 
+_census_query("census_e2_supply", {}, graph="supply", e_max=2, strategy="closed")
+
 
 def _slice_census(s, d, e_max=2, **options) -> DataFrame:
     g = builders.supply_slice(s, d)

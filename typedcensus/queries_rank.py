@@ -263,12 +263,17 @@ def _embedding_proximity(s, d):
 
 @query("rank_models")
 def _rank(s, d):
-    return rank_pipeline.run(s, d, families=("classic",), learners=("linear", "bayes"), venues=["BUILDING", "FURNITURE"])
+    return rank_pipeline.run(s, d)
+
+
+@query("rank_models_embeddings")
+def _rank_embeddings(s, d):
+    return rank_pipeline.run(s, d, families=("uniform", "biased", "proximity"))
 
 
 @query("label_models")
 def _labels(s, d):
-    return label_pipeline.run(builders.supply_slice(s, d), e_max=2, per_label=60, reg_grid=(0.01,))
+    return label_pipeline.run(builders.supply_slice(s, d))
 
 
 # operators around the methods
