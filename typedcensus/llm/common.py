@@ -17,10 +17,12 @@ _INVERSE = pow(_BASE, -1, 1 << 64)
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share, as the cluster names it; a temporary one where none is named (tests)."""
+    """The folder all executors share, as the cluster names it. A local master may do without one: it gets a temporary folder."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.conf.get("spark.master", "").split("[")[0] == "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     if not hasattr(spark, "_typedcensus_scratch"):
         spark._typedcensus_scratch = "file://" + tempfile.mkdtemp(prefix="typedcensus-")
     return spark._typedcensus_scratch
@@ -88,21 +90,23 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers["up"], _powers["down"]
 
 
-def hashed_words(data: np.ndarray, offsets: np.ndarray, fold: np.ndarray, gap: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def hashed_words(data: np.ndarray, offsets: np.ndarray, fold: np.ndarray, kind: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """64-bit hashes of the words, the row of each, and each one's first byte.
 
-    fold maps bytes (to lower case, say), gap marks the bytes that separate words; rows end words too.
+    fold maps bytes (to lower case, say). A word is a maximal run of bytes of one
+    kind; bytes of kind 0 separate words, and rows end words too.
     """
     if not len(data):
         return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    inside = ~gap[data]
+    kinds = kind[data]
+    inside = kinds > 0
     starts = inside.copy()
-    starts[1:] &= ~inside[:-1]
+    starts[1:] &= kinds[1:] != kinds[:-1]
     edges = offsets[1:-1]
     edges = edges[edges < len(data)]
     starts[edges] |= inside[edges]
     ends = inside.copy()
-    ends[:-1] &= ~inside[1:]
+    ends[:-1] &= kinds[1:] != kinds[:-1]
     edges = edges[edges > 0]
     ends[edges - 1] |= inside[edges - 1]
     first, last = np.flatnonzero(starts), np.flatnonzero(ends)
@@ -114,11 +118,11 @@ def hashed_words(data: np.ndarray, offsets: np.ndarray, fold: np.ndarray, gap: n
 
 
 def byte_tables(gaps: bytes, lower: bool) -> tuple[np.ndarray, np.ndarray]:
-    fold, gap = np.arange(256, dtype=np.uint8), np.zeros(256, bool)
+    fold, kind = np.arange(256, dtype=np.uint8), np.ones(256, np.uint8)
     if lower:
         fold[ord("A") : ord("Z") + 1] += 32
-    gap[list(gaps)] = True
-    return fold, gap[fold]
+    kind[list(gaps)] = 0
+    return fold, kind[fold]
 
 
 #: Words are maximal runs of anything but these six characters.
