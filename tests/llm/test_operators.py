@@ -309,10 +309,45 @@ def test_near_classes(spark, docs):
 
 
 def test_recall_sets_the_depth():
-    d = near.depth_for(0.8, 16, 8, 0.998)
+    d = near.depth_for(0.8, 16, near.DEPTH, 0.998)
     assert 1 - (1 - 0.8**d) ** 16 >= 0.998 > 1 - (1 - 0.8 ** (d + 1)) ** 16
 
 
+def test_near_texts_that_share_a_doc_id(spark):
+    rnd = random.Random(12)
+    a, b, c = (" ".join(rnd.choices([f"u{i}" for i in range(500)], k=80)) for _ in range(3))
+    rows = [(1, a, "x"), (1, b, "y"), (2, a + " more", "x"), (3, b + " more", "y"), (4, c, "z"), (None, c, "z"), (None, c + " more", "z"), (None, "alone", "n"), (None, "alone", "n"), (5, b, "y"), (5, b, "y")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, ha string")
+    got = collections.Counter(map(tuple, near.near_classes(docs).select("doc_id", "class_id", "n_links", "n_copies").collect()))
+    hashed = next(r for r in got if r[2:] == (0, 2))
+    assert got == collections.Counter([(1, 1, 1, 1), (1, 1, 1, 3), (2, 1, 1, 1), (3, 1, 1, 1), (4, 4, 1, 2), (None, 4, 1, 2), (None, 4, 1, 1), hashed, hashed, (5, 1, 1, 3), (5, 1, 1, 3)])
+    kept = near.one_of_each_class(docs)
+    assert kept.columns == docs.columns
+    assert collections.Counter((r.doc_id, r.ha) for r in kept.collect()) == {(1, "x"): 1, (1, "y"): 1, (4, "z"): 1, (None, "n"): 1}
+
+
+def test_prefix_links_connect_what_shares_a_prefix(spark):
+    rnd = random.Random(3)
+    paths = {i: [rnd.randrange(3) << 48 | rnd.randrange(2) for _ in range(8)] for i in range(60)}
+    forest = spark.createDataFrame([(i, p) for i, p in paths.items()], "node long, paths array<long>")
+    for depth in (1, 4, 8):
+        label = {i: i for i in paths}
+        for _ in paths:
+            for i, p in paths.items():
+                for j, q in paths.items():
+                    for t in range(4):
+                        if p[2 * t] == q[2 * t] and (depth < 8 or p[2 * t + 1] == q[2 * t + 1]) and depth >= 1:
+                            label[i] = label[j] = min(label[i], label[j])
+        links = near.prefix_links(forest.repartition(5), depth)
+        got = {r.node: r.component for r in components.connected_components(links).collect()}
+        sizes = collections.Counter(label.values())
+        if depth == 4 or depth == 8:
+            assert got == {i: x for i, x in label.items() if sizes[x] > 1}
+        else:
+            firsts = {i: [x >> 48 for x in p[::2]] for i, p in paths.items()}
+            assert all(got[i] == got[j] for i in paths for j in paths if any(a == b for a, b in zip(firsts[i], firsts[j])))
+
+
 def test_blocks_count_each_pair_once(spark, monkeypatch):
     monkeypatch.setattr(verify, "BLOCK_MEMBERS", 4)
     base = [f"x{i}" for i in range(100)]

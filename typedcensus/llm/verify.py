@@ -92,7 +92,7 @@ def forest(links: np.ndarray) -> list[tuple[int, int]]:
 
 
 def verify(rows: DataFrame, threshold: float) -> DataFrame:
-    """Rows (u, v, n_links, n_earlier): forest links with v, and with v null a node's links in one task.
+    """Rows (u, v, n_links, n_earlier): forest links with v, and with v null a node's links in one task. Repeats of a node in a task count once.
 
     rows: component, low, high, own, node, place (a struct of longs that orders
     the members) and elements (distinct hashes, sorted). Each two members meet in
@@ -100,17 +100,14 @@ def verify(rows: DataFrame, threshold: float) -> DataFrame:
     """
 
     def settle(members: list[tuple]) -> Iterator[tuple]:
-        low, high = members[0][1], members[0][2]
         if len(members) < 2:
             return
+        low, high = members[0][1], members[0][2]
         links = linked([m[6] for m in members], threshold)
         nodes = [m[4] for m in members]
         if low != high:
             own = np.array([m[3] for m in members])
             links &= own[:, None] != own[None, :]
-        if len(set(nodes)) < len(nodes):
-            ids = np.array(nodes)
-            links &= ids[:, None] != ids[None, :]
         if not links.any():
             return
         by_place = sorted(range(len(members)), key=lambda i: members[i][5])
@@ -124,8 +121,9 @@ def verify(rows: DataFrame, threshold: float) -> DataFrame:
             yield nodes[i], nodes[j], 0, 0
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
+        held: dict[int, tuple] = {}
         out: list[tuple] = []
+        task = None
 
         def packed() -> pa.RecordBatch:
             columns = list(zip(*out)) if out else [[]] * 4
@@ -141,14 +139,15 @@ def verify(rows: DataFrame, threshold: float) -> DataFrame:
             lists = batch.column(6)
             offsets, values = lists.offsets.to_numpy(), lists.values.to_numpy(zero_copy_only=False)
             for i in range(batch.num_rows):
-                if held and held[0][:3] != (component[i], low[i], high[i]):
-                    out.extend(settle(held))
+                if task != (component[i], low[i], high[i]):
+                    out.extend(settle([*held.values()]))
                     held.clear()
-                held.append((component[i], low[i], high[i], own[i], node[i], places[i], values[offsets[i] : offsets[i + 1]]))
+                    task = (component[i], low[i], high[i])
+                if node[i] not in held:
+                    held[node[i]] = (*task, own[i], node[i], places[i], values[offsets[i] : offsets[i + 1]])
             if len(out) >= 10_000:
                 yield packed()
-        if held:
-            out.extend(settle(held))
+        out.extend(settle([*held.values()]))
         yield packed()
 
     dealt = rows.select("component", "low", "high", "own", "node", "place", "elements").repartition("component", "low", "high").sortWithinPartitions("component", "low", "high")
