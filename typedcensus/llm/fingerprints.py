@@ -9,7 +9,7 @@ kept, and the share of equal bins is corrected for chance agreement.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import partitions, text_table
@@ -137,7 +137,9 @@ def with_next(docs: DataFrame, columns: list[str], prepare, per_partition: int =
     bounds = docs.select(F.percentile_approx(key, [i / ranges for i in range(1, ranges)], 10_000)).first()[0]
     bounds = sorted(set(bounds or []))
     dealt = docs.withColumn("key", key).withColumn("part", _bounds_below(bounds, F.col("key")) if bounds else F.lit(0))
-    tops = {r["part"]: (r["top"], r["text"]) for r in dealt.groupBy("part").agg(F.max("key").alias("top")).join(dealt.select("part", F.col("key").alias("top"), "text"), ["part", "top"]).groupBy("part", "top").agg(F.min(F.xxhash64("text")).alias("text")).collect()}
+    # a range's first row has its greatest key and, of these, the least hash: one aggregation of numbers, texts stay where they are
+    first = F.max(F.struct("key", F.bitwise_not(F.xxhash64("text")).alias("turned"))).alias("first")
+    tops = {r["part"]: (r["first"]["key"], ~r["first"]["turned"]) for r in dealt.groupBy("part").agg(first).collect()}
     parts = sorted(tops)
     if not parts:
         dealt = dealt.withColumn("ghost", F.lit(False))
@@ -147,8 +149,6 @@ def with_next(docs: DataFrame, columns: list[str], prepare, per_partition: int =
         ghosts = dealt.join(lookup, (dealt.key == lookup.key) & (F.xxhash64(dealt.text) == lookup.text_hash)).select(dealt.doc_id, dealt.text, dealt.key, lookup.goes_to.alias("part"), F.lit(True).alias("ghost"))
         ghosts = ghosts.dropDuplicates(["part"])
         dealt = dealt.withColumn("ghost", F.lit(False)).unionByName(ghosts)
-    from pyspark.sql import Window
-
     order = Window.partitionBy("part").orderBy("ghost", F.col("key").desc(), F.xxhash64("text"), "text")
     ready = prepare(dealt)
     following = F.lead(F.struct(*columns)).over(order)
