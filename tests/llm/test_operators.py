@@ -172,7 +172,7 @@ def test_bpe(spark):
     assert len(got) == len(values)
 
 
-def removed_by_force(values, threshold=0.8, least=3):
+def removed_by_force(values, threshold=0.8, least=1):
     seen, out = [], collections.defaultdict(list)
     for i, t in enumerate(values):
         for j, line in enumerate((t or "").split("\n")):
@@ -217,11 +217,24 @@ def test_line_dedup(spark):
 
 def test_line_groups_over_the_pairwise_limit(spark, monkeypatch):
     monkeypatch.setattr(lines, "PAIRWISE", 3)
+    monkeypatch.setattr(lines, "EVERY", 1)
+    monkeypatch.setattr(lines, "HEAVY", 2)
     values = line_texts()
     got = {r.doc_id: r.removed for r in lines.repeated_lines(frame(spark, values)).collect() if r.removed}
     assert got == dict(removed_by_force(values))
 
 
+def test_lines_of_documents_that_share_an_id(spark):
+    rows = [(5, "unique words stay here\nshared line of five words", "a", 1), (5, "other words stay as well\nshared line of five words", "b", 2), (None, "shared line of five words", "c", 3), (7, "a repeated row of words", "d", 4), (7, "a repeated row of words", "e", 5), (8, "", "f", 6), (8, "", "g", 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, removed string, key int")
+    got = collections.Counter((r.doc_id, r.n_lines, tuple(r.removed)) for r in lines.repeated_lines(docs).collect())
+    assert got == {(5, 2, (1,)): 2, (None, 1, ()): 1, (7, 1, ()): 1, (8, 1, ()): 1}
+    kept = lines.without_repeated_lines(docs)
+    assert kept.columns == docs.columns
+    got = collections.Counter((r.doc_id, r.text) for r in kept.collect())
+    assert got == {(5, "unique words stay here"): 1, (5, "other words stay as well"): 1, (None, "shared line of five words"): 1, (7, "a repeated row of words"): 1, (8, ""): 2}
+
+
 def test_short_lines_go_too(spark, tmp_path):
     """The query and the pipeline's stage judge lines of one and two words as well."""
     import corpus_pipeline

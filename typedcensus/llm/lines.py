@@ -29,8 +29,13 @@ BUCKET_BITS = 20
 FAN_IN, LEVELS = 128, 3
 _HASH_BITS, _RANK_BITS = 36, 7
 _LINES = 1 << 20
-#: A group of lines that share an index word compares pair by pair up to this size; beyond it, pivot by pivot.
+_NO_ID = -(1 << 63)
+#: Lines that share an index word compare pair by pair in one group up to about this many; more are cut into blocks, every two of which are a group.
 PAIRWISE = 4096
+#: One in so many lines, by hash, tells which words are that frequent; it decides on groups only, never on results.
+EVERY = 64
+#: Keys with more than one in so many of all lines are settled where the lines are; there can't be more of them than this.
+HEAVY = 10_000
 
 
 def split_rows(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -75,7 +80,7 @@ def prefix_size(n: np.ndarray, share: Fraction) -> np.ndarray:
 
 
 def line_table(docs: DataFrame, counts: np.ndarray, share: Fraction, least_words: int) -> DataFrame:
-    """A row for each line: doc_id, line_no, key (a hash of its word set; null below least_words), n, bits, prefix (null and empty where no other word set can be similar)."""
+    """A row for each line: doc_id, text_hash, line_no, key (a hash of its word set; null below least_words), n, bits, prefix (null and empty where no other word set can be similar)."""
     ranks = np.minimum((1 << _RANK_BITS) - 1, 5 * np.log2(1 + counts)).astype(np.uint8).tobytes()
     shared = docs.sparkSession.sparkContext.broadcast(ranks)
 
@@ -122,7 +127,8 @@ def line_table(docs: DataFrame, counts: np.ndarray, share: Fraction, least_words
                 narrow = np.bitwise_or.reduce(wide, axis=1).view("V8")
                 bits = [(w.tobytes() if m > 64 else v.tobytes()) if k else None for w, v, m, k in zip(wide, narrow, n.tolist(), indexed.tolist())]
                 yield pa.RecordBatch.from_pydict({
-                    "doc_id": batch.column(0).take(pa.array(doc_of[at:to])),
+                    "doc_id": batch.column("doc_id").take(pa.array(doc_of[at:to])),
+                    "text_hash": batch.column("text_hash").take(pa.array(doc_of[at:to])),
                     "line_no": pa.array(line_no[at:to], pa.int32()),
                     "key": pa.array(key.view(np.int64), mask=~kept),
                     "n": pa.array(n, pa.int32()),
@@ -130,7 +136,7 @@ def line_table(docs: DataFrame, counts: np.ndarray, share: Fraction, least_words
                     "prefix": pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(p)]).astype(np.int32)), pa.array(prefix)),
                 })
 
-    return text_table(docs).mapInArrow(prepare, "doc_id long, line_no int, key long, n int, bits binary, prefix array<int>")
+    return docs.select("doc_id", "text_hash", "text").mapInArrow(prepare, "doc_id long, text_hash long, line_no int, key long, n int, bits binary, prefix array<int>")
 
 
 def spanning(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -151,6 +157,21 @@ def spanning(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes[label[moved]], nodes[moved]
 
 
+def spread(classes: DataFrame) -> DataFrame:
+    """Index entries (word, n, place, key, bits) of all lines' prefixes. Those of a frequent word are dealt to blocks: an entry has a row
+    for each block that its own one meets, and a hash of word and blocks stands for the word."""
+    entries = classes.select(F.posexplode("prefix").alias("place", "word"), "n", "key", "bits")
+    sampled = classes.where(F.pmod("key", F.lit(EVERY)) == 0).select(F.explode("prefix").alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("m"))
+    frequent = sampled.where(F.col("m") * EVERY > PAIRWISE).select("word", F.ceil(F.col("m") * EVERY / PAIRWISE).cast("int").alias("blocks"))
+    frequent = materialise(frequent, "line-frequent")
+    if frequent.isEmpty():
+        return entries
+    own = F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")
+    meets = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.hash("word", F.least(F.col("own"), o), F.greatest(F.col("own"), o)))
+    split = entries.join(frequent, "word").withColumn("own", own).select("place", F.explode(meets).alias("word"), "n", "key", "bits")
+    return entries.join(frequent, "word", "left_anti").select(*split.columns).unionByName(split)
+
+
 def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
     """Rows (u, v) that connect all lines that share an index word and pass the filters; entries: word, n, place, key, bits."""
     p, q = share.numerator, share.denominator
@@ -170,41 +191,12 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
         out[np.flatnonzero(ok)[fine]] = True
         return out
 
-    def pivots(first: int, last: int, args, out: list) -> None:
-        """A large group: each pivot meets all others once; what it reaches needs no pivot among itself."""
-        group = np.arange(first, last)
-        root = {}
-
-        def find(x: int) -> int:
-            while root.get(x, x) != x:
-                x = root[x]
-            return x
-
-        reached = np.zeros(last - first, bool)
-        for x in range(first, last):
-            if reached[x - first] and x != first:
-                others = group[~reached]
-            else:
-                others = group[group != x]
-            if not len(others):
-                continue
-            got = others[passes(*args, np.full(len(others), x), others)]
-            if x == first:
-                reached[got - first] = True
-                reached[0] = True
-            for y in got.tolist():
-                a, b = find(x), find(y)
-                if a != b:
-                    root[max(a, b)] = min(a, b)
-                    out.append((x, y))
-
     def groups(word: np.ndarray, n: np.ndarray, place: np.ndarray, key: np.ndarray, wide: np.ndarray, narrow: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         args = (n, place, wide, narrow)
         new = np.append(True, word[1:] != word[:-1])
         start = np.flatnonzero(new)
         size = np.diff(np.append(start, len(word)))
         first = np.repeat(start, size)
-        big = np.repeat(size, size) > PAIRWISE
         index = np.arange(len(word))
         us, vs = [], []
         # the hub of a group is its least key: variants of one line share many groups, and so mostly one hub
@@ -212,7 +204,7 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
         least = np.minimum.reduceat(key, start)
         at_hub = np.flatnonzero(key == least[group])
         hub = at_hub[np.searchsorted(group[at_hub], np.arange(len(start)))][group]
-        i = index[(index != hub) & ~big]
+        i = index[index != hub]
         near = np.zeros(len(word), bool)
         ok = passes(*args, hub[i], i)
         us.append(hub[i[ok]])
@@ -220,7 +212,7 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
         near[i[ok]] = True
         near[hub] = True
         last = first + np.repeat(size, size)
-        i, shift = index[~big], 1
+        i, shift = index, 1
         while len(i):
             i = i[(i + shift < last[i])]
             # sorted by length: once the other line is too long, all later ones are
@@ -232,11 +224,6 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
             us.append(a[ok])
             vs.append(b[ok])
             shift += 1
-        far: list[tuple[int, int]] = []
-        for s, m in zip(start[size > PAIRWISE].tolist(), size[size > PAIRWISE].tolist()):
-            pivots(s, s + m, args, far)
-        us.append(np.array([x for x, _ in far], np.int64))
-        vs.append(np.array([y for _, y in far], np.int64))
         return spanning(key[np.concatenate(us)], key[np.concatenate(vs)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -279,12 +266,12 @@ def candidate_links(entries: DataFrame, share: Fraction) -> DataFrame:
 
 
 def line_sets(wanted: DataFrame) -> DataFrame:
-    """The word sets of wanted lines. wanted: doc_id, text, lines (an array of line_no, node and tasks)."""
+    """The word sets of wanted lines. wanted: doc_id, text_hash, text, lines (an array of line_no, node and tasks)."""
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, offsets in text_steps(batches):
             words, line, first = split_rows(data, offsets)
-            asked = batch.column(2)
+            asked = batch.column("lines")
             starts = asked.offsets.to_numpy()
             row = np.repeat(np.arange(batch.num_rows), np.diff(starts))
             inner = asked.flatten()
@@ -294,53 +281,85 @@ def line_sets(wanted: DataFrame) -> DataFrame:
             own = [np.unique(words[x:y]) for x, y in zip(a.tolist(), b.tolist())]
             bounds = np.concatenate([[0], np.cumsum([len(o) for o in own])]).astype(np.int32)
             values = np.concatenate(own).view(np.int64) if own else np.zeros(0, np.int64)
-            place = pa.StructArray.from_arrays([batch.column(0).take(pa.array(row)).cast(pa.int64()), pa.array(number)], ["a", "b"])
+            place = pa.StructArray.from_arrays([batch.column(0).take(pa.array(row)), batch.column(1).take(pa.array(row)), pa.array(number)], ["doc_id", "text_hash", "line_no"])
             yield pa.RecordBatch.from_pydict({"node": inner.field("node"), "tasks": inner.field("tasks"), "place": place, "elements": pa.ListArray.from_arrays(pa.array(bounds), pa.array(values))})
 
     task = wanted.schema["lines"].dataType.elementType["tasks"].dataType
-    place = T.StructType().add("a", T.LongType()).add("b", T.LongType())
+    place = T.StructType().add("doc_id", T.LongType()).add("text_hash", T.LongType()).add("line_no", T.LongType())
     schema = T.StructType().add("node", T.LongType()).add("tasks", task).add("place", place).add("elements", T.ArrayType(T.LongType()))
-    return wanted.select("doc_id", "text", "lines").mapInArrow(gather, schema)
+    return wanted.select("doc_id", "text_hash", "text", "lines").mapInArrow(gather, schema)
 
 
-def repeated_lines(docs: DataFrame, threshold: float = 0.8, least_words: int = 3) -> DataFrame:
-    """doc_id, n_lines, removed (sorted line numbers from 0) for each doc_id.
+def _with_hash(docs: DataFrame) -> DataFrame:
+    """doc_id, text_hash, text. A null doc_id is the least of all."""
+    text = F.coalesce(docs["text"].cast("string"), F.lit(""))
+    return docs.select(F.coalesce(docs["doc_id"].cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.xxhash64(text).alias("text_hash"), text.alias("text"))
 
-    A line goes if a line of an earlier place, by (doc_id, line number), has a
-    Jaccard similarity of at least the threshold; whether that one stays does not
-    matter, so the result is the same in any order of work. Lines of fewer than
-    least_words distinct words always stay; with 1, as the query and the pipeline
-    ask, only lines without words do. A null text is one empty line. Rows
-    with equal doc_id are taken as one document whose equal places are equal
-    lines; a null doc_id comes before all others. Other columns are not read.
-    """
+
+def _judged(docs: DataFrame, threshold: float, least_words: int) -> DataFrame:
+    """doc_id, text_hash, n_lines, n_rows, removed for each document; documents are told apart by doc_id and text."""
     share = Fraction(threshold).limit_denominator(10_000)
-    docs = text_table(docs)
+    docs = _with_hash(docs)
     lines = materialise(line_table(docs, count_words(docs), share, least_words), "lines")
-    place = F.struct(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("a"), F.col("line_no").cast("long").alias("b"))
-    classes = lines.where("key is not null").groupBy("key").agg(F.min(place).alias("first"), F.first("n").alias("n"), F.first("bits").alias("bits"), F.first("prefix").alias("prefix"))
-    entries = classes.select(F.posexplode("prefix").alias("place", "word"), "n", "key", "bits")
-    edges = candidate_links(entries, share)
-    members = connected_components(edges, "line-candidates").join(lines.where("key is not null").groupBy("key").agg(F.min(place).alias("first"), F.first("n").alias("n")).withColumnRenamed("key", "node"), "node")
+    place = F.struct("doc_id", "text_hash", F.col("line_no").cast("long").alias("line_no"))
+    classes = lines.where("key is not null").groupBy("key").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("times"), F.first("n").alias("n"), F.first("bits").alias("bits"), F.first("prefix").alias("prefix"))
+    classes = materialise(classes, "line-classes")
+    members = connected_components(candidate_links(spread(classes), share), "line-candidates").join(classes.select(F.col("key").alias("node"), "first", "n"), "node")
     tasks = sets.with_tasks(members, "n")
-    wanted = tasks.groupBy(F.col("first.a").alias("doc_id")).agg(F.collect_list(F.struct(F.col("first.b").alias("line_no"), "node", "tasks")).alias("lines"))
-    texts = docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc_id"), "text")
-    found = materialise(sets.verify(sets.explode_tasks(line_sets(texts.join(wanted, "doc_id"))), threshold), "line-links")
+    wanted = tasks.groupBy("first.doc_id", "first.text_hash").agg(F.collect_list(F.struct("first.line_no", "node", "tasks")).alias("lines"))
+    found = materialise(sets.verify(sets.explode_tasks(line_sets(docs.join(wanted, ["doc_id", "text_hash"]))), threshold), "line-links")
     similar = found.where("v is null and n_earlier > 0").select(F.col("u").alias("key")).distinct().withColumn("similar", F.lit(True))
-    firsts = lines.where("key is not null").groupBy("key").agg(F.min(place).alias("first"))
-    verdict = firsts.join(similar, "key", "left")
-    judged = lines.select("doc_id", "line_no", "key", place.alias("place")).join(verdict, "key", "left")
-    goes = F.coalesce((F.col("place") != F.col("first")) | F.coalesce("similar", F.lit(False)), F.lit(False))
-    return judged.groupBy("doc_id").agg(F.count_distinct("line_no").alias("n_lines"), F.array_sort(F.array_distinct(F.collect_list(F.when(goes, F.col("line_no"))))).alias("removed"))
-
-
-def without_repeated_lines(docs: DataFrame, threshold: float = 0.8, least_words: int = 3) -> DataFrame:
-    """docs with repeated lines taken out of text and n_chars to match; documents that lose all their words go, others stay as they are."""
-    found = repeated_lines(docs, threshold, least_words).where(F.size("removed") > 0).select(F.col("doc_id").alias("removed_from"), "removed")
-    joined = docs.join(found, docs.doc_id.eqNullSafe(found.removed_from), "left")
-    kept = F.filter(F.split("text", "\n", -1), lambda _, i: ~F.array_contains(F.col("removed"), i))
-    shorter = joined.withColumn("text", F.when(F.col("removed").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n")))
-    shorter = shorter.where(F.col("removed").isNull() | F.col("text").rlike(r"[^ \t\n\r\x0B\f]"))
-    if "n_chars" in docs.columns:
-        shorter = shorter.withColumn("n_chars", F.when(F.col("removed").isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long")))
-    return shorter.select(*docs.columns)
+    # a key that has one line which stays settles nothing, so only the others are looked up
+    verdicts = classes.select("key", "first", "times").join(similar, "key", "left").where("times > 1 or similar").withColumn("similar", F.coalesce("similar", F.lit(False)))
+    verdicts = materialise(verdicts, "line-verdicts")
+    total = classes.agg(F.sum("times")).first()[0] or 0
+    rows = lines.select("doc_id", "text_hash", "line_no", "key", place.alias("place"))
+    goes = F.col("similar") | (F.col("place") != F.col("first"))
+    heavy = F.col("times") * HEAVY > total
+    met = rows.join(F.broadcast(verdicts.where(heavy).select("key", "first", "similar")), "key", "left")
+    rest = rows.join(verdicts.where(~heavy), "key").where(goes)
+    marks = met.select("doc_id", "text_hash", "line_no", F.coalesce(goes, F.lit(False)).alias("goes")).unionByName(rest.select("doc_id", "text_hash", "line_no", F.lit(True).alias("goes")))
+    removed = F.array_sort(F.collect_set(F.when(F.col("goes"), F.col("line_no")))).alias("removed")
+    return marks.groupBy("doc_id", "text_hash").agg((F.max("line_no") + 1).cast("long").alias("n_lines"), removed)
+
+
+def repeated_lines(docs: DataFrame, threshold: float = 0.8, least_words: int = 1) -> DataFrame:
+    """doc_id, n_lines, removed (sorted line numbers from 0) for each document.
+
+    A line goes if a line of an earlier place, by doc_id, hash of the text and
+    line number, has a Jaccard similarity of at least the threshold; whether that
+    one stays does not matter, so the result is the same in any order of work.
+    Lines of fewer than least_words distinct words always stay; with 1 only lines
+    without words do. A null text is one empty line. Documents are told apart by
+    doc_id and text: different texts of one doc_id have a row each, and rows that
+    repeat both have one row and no line against each other. A null doc_id comes
+    before all others. An empty table gives no rows. Other columns, whatever their
+    names, are not read.
+    """
+    found = _judged(docs, threshold, least_words)
+    return found.select(F.nullif("doc_id", F.lit(_NO_ID)).alias("doc_id"), "n_lines", "removed")
+
+
+def without_repeated_lines(docs: DataFrame, threshold: float = 0.8, least_words: int = 1) -> DataFrame:
+    """docs with repeated lines taken out of text and n_chars to match; other columns, whatever their names, are as they were.
+
+    Documents that lose all their words go, those without any stay as they are.
+    Of rows that repeat doc_id and text one stays: the lines of the others have
+    all been there before.
+    """
+    found = _judged(docs, threshold, least_words).where(F.size("removed") > 0).select(F.col("doc_id").alias("of_id"), F.col("text_hash").alias("of_text"), "removed")
+    hashed = _with_hash(docs)
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), F.coalesce(docs["doc_id"].cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.coalesce(docs["text"].cast("string"), F.lit("")).alias("text"))
+    rows = rows.withColumn("text_hash", F.xxhash64("text"))
+    again = hashed.groupBy("doc_id", "text_hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("of_id"), F.col("text_hash").alias("of_text"), F.lit(True).alias("again"))
+    verdicts = materialise(found.join(again, ["of_id", "of_text"], "full"), "line-removed")
+    met = rows.join(verdicts, (F.col("doc_id") == F.col("of_id")) & (F.col("text_hash") == F.col("of_text")), "left").drop("of_id", "of_text")
+    worded = r"[^ \t\n\r\x0B\f]"
+    several = F.coalesce(F.col("again"), F.lit(False)) & F.col("text").rlike(worded)
+    met = met.where(~several).unionByName(met.where(several).dropDuplicates(["doc_id", "text_hash"]))
+    pieces = F.split("text", "\n", -1)
+    kept = F.array_except(F.sequence(F.lit(0), F.size(pieces) - 1), "removed")
+    shorter = F.array_join(F.transform(kept, lambda i: F.get(pieces, i)), "\n")
+    met = met.withColumn("shorter", F.when(F.col("removed").isNotNull(), shorter)).where(F.col("shorter").isNull() | F.col("shorter").rlike(worded))
+    changed = {"text": F.col("shorter"), "n_chars": F.length("shorter").cast("long")}
+    return met.select(*[F.coalesce(changed[c], F.col("row")[c]).alias(c) if c in changed else F.col("row")[c].alias(c) for c in docs.columns])

@@ -135,7 +135,8 @@ def verify(rows: DataFrame, threshold: float) -> DataFrame:
             if not batch.num_rows:
                 continue
             component, low, high, own, node = (batch.column(i).to_pylist() for i in range(5))
-            places = list(zip(*(batch.column(5).field(k).to_pylist() for k in range(2))))
+            place = batch.column(5)
+            places = list(zip(*(place.field(k).to_pylist() for k in range(place.type.num_fields))))
             lists = batch.column(6)
             offsets, values = lists.offsets.to_numpy(), lists.values.to_numpy(zero_copy_only=False)
             for i in range(batch.num_rows):
