@@ -380,3 +380,10 @@ def test_components(spark):
     got = {r.node: r.component for r in components.connected_components(spark.createDataFrame(edges, "u long, v long")).collect()}
     linked = {x for a, b in edges if a != b for x in (a, b)}
     assert got == {x: label[x] for x in linked}
+
+
+def test_decontamination_of_repeated_words_is_linear():
+    index = decontaminate.BenchmarkIndex([("a", "w " * 30), ("b", "w " * 12 + "x"), ("c", "x y")], 10, 5)
+    text = "w " * 100_000 + "- z x y"
+    counts, found = index.scan(np.frombuffer(text.encode(), np.uint8), np.array([0, len(text)]))
+    assert counts.tolist() == [100_003] and found == {0: ([(0, 100_000), (100_001, 100_003)], [0, 1, 2])}

@@ -129,12 +129,15 @@ def byte_tables(gaps: bytes, lower: bool) -> tuple[np.ndarray, np.ndarray]:
 SPACES = b" \t\n\r\x0b\x0c"
 
 
+def grams_of(columns: list[np.ndarray]) -> np.ndarray:
+    """A hash of each row of word hashes, given column by column."""
+    out = np.zeros(len(columns[0]), np.uint64)
+    for column in columns:
+        out = out * np.uint64(_BASE) + column
+    return mix(out)
+
+
 def grams(words: np.ndarray, k: int) -> np.ndarray:
     """Hashes of the k-grams that begin at each word, len(words) - k + 1 of them; rows are not regarded."""
     n = len(words) - k + 1
-    if n <= 0:
-        return np.zeros(0, np.uint64)
-    out = np.zeros(n, np.uint64)
-    for j in range(k):
-        out = out * np.uint64(_BASE) + words[j : j + n]
-    return mix(out)
+    return grams_of([words[j : j + n] for j in range(k)]) if n > 0 else np.zeros(0, np.uint64)

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_tables, grams, hashed_words, materialise, text_steps, text_table
+from .common import byte_tables, grams, grams_of, hashed_words, materialise, text_steps, text_table
 
 #: Words are runs of digits, letters and anything outside ASCII; A-Z count as a-z.
 _GAPS = bytes([*range(0x00, 0x30), *range(0x3A, 0x61), *range(0x7B, 0x80)])
@@ -38,80 +38,102 @@ def winnow(hashes: np.ndarray, span: int) -> np.ndarray:
 
 
 class BenchmarkIndex:
-    """Winnowed fingerprints of benchmark items, and their words for extending hits."""
+    """Winnowed fingerprints of benchmark items, and their windows for extending hits; arrays only, so it ships as it is.
+
+    A window of fewer than `window` words is a whole item of so many words.
+    """
 
     def __init__(self, items: list[tuple[str, str]], window: int, k: int):
         tables = byte_tables(_GAPS, lower=True)
         self.window, self.k, self.span = window, k, window - k + 1
-        self.words: list[np.ndarray] = []
-        self.names: list[str] = []
-        self.at: dict[int, list[tuple[int, int]]] = defaultdict(list)
-        self.short: dict[int, dict[int, list[int]]] = defaultdict(lambda: defaultdict(list))
-        for name, text in items:
-            data = np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)
-            words = hashed_words(data, np.array([0, len(data)]), *tables)[0]
-            if not len(words):
-                continue
-            n = len(self.words)
-            self.words.append(words)
-            self.names.append(name)
-            if len(words) < window:
-                self.short[len(words)][int(grams(words, len(words))[0])].append(n)
+        coded = [text.encode("utf-8", "surrogatepass") for _, text in items]
+        data = np.frombuffer(b"".join(coded), np.uint8)
+        offsets = np.concatenate([[0], np.cumsum([len(c) for c in coded])]).astype(np.int64)
+        self.names = [name for name, _ in items]
+        self.words, row, _ = hashed_words(data, offsets, *tables)
+        counts = np.bincount(row, minlength=len(items))
+        hashes = grams(self.words, k)
+        least = winnow(hashes, self.span) if len(hashes) >= self.span else hashes[:0]
+        self.kept = np.unique(least[row[: len(least)] == row[window - 1 : window - 1 + len(least)]])
+        #: Words of a window to (sorted hashes, where each first begins, items of hash i: owners[first[i]:first[i + 1]]).
+        self.windows: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
+        for n in sorted({window, *counts[(counts > 0) & (counts < window)].tolist()}):
+            found = grams(self.words, n)
+            same = row[: len(found)] == row[n - 1 : n - 1 + len(found)]
+            at = np.flatnonzero(same & ((counts[row[: len(found)]] == n) if n < window else True))
+            if not len(at):
                 continue
-            hashes = grams(words, k)
-            kept = set(winnow(hashes, self.span).tolist())
-            for q, h in enumerate(hashes.tolist()):
-                if h in kept:
-                    self.at[h].append((n, q))
-        self.kept = np.array(sorted(self.at), np.uint64)
-        self.short_kept = {n: np.array(sorted(found), np.uint64) for n, found in self.short.items()}
-
-    def hits(self, words: np.ndarray, places: list[int], short: list[tuple[int, int, int]]) -> tuple[np.ndarray, set[int]]:
-        """Marks of the hit words of one document, and its items; places are k-grams with kept hashes, short has (word, words, hash)."""
-        hit, items, seen = np.zeros(len(words), bool), set(), set()
-        hashes = grams(words, self.k)
-        for p in places:
-            for n, q in self.at.get(int(hashes[p]), ()):
-                shift = p - q
-                if (n, shift, p) in seen:
-                    continue
-                item = self.words[n]
-                low, high = max(0, shift), min(len(words), shift + len(item))
-                other = np.flatnonzero(words[low:high] != item[low - shift : high - shift]) + low
-                cut = int(np.searchsorted(other, p))
-                start = int(other[cut - 1]) + 1 if cut else low
-                end = int(other[cut]) if cut < len(other) else high
-                seen.update((n, shift, x) for x in places if start <= x < end)
-                if end - start >= self.window and p < end:
-                    hit[start:end] = True
-                    items.add(n)
-        for at, n_words, h in short:
-            for n in self.short[n_words][h]:
-                if (words[at : at + n_words] == self.words[n]).all():
-                    hit[at : at + n_words] = True
-                    items.add(n)
-        return hit, items
-
-
-    def scan(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, dict[int, tuple[np.ndarray, set[int]]]]:
-        """Words of each row, and the rows that are hit with their marks and items."""
+            order = np.lexsort((row[at], found[at]))
+            hashes, owner = found[at][order], row[at][order]
+            new = np.append(True, (hashes[1:] != hashes[:-1]) | (owner[1:] != owner[:-1]))
+            values, first, place = np.unique(hashes[new], return_index=True, return_inverse=True)[:3]
+            begins = np.zeros(len(values), np.int64)
+            begins[place[::-1]] = at[order][new][::-1]
+            self.windows[n] = (values, begins, np.append(first, int(new.sum())), owner[new])
+
+    def matched(self, words: np.ndarray, at: np.ndarray, hashes: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """Of the windows of n words that begin at these places: those that items have, and the number of each. Words are compared one by one."""
+        values, begins = self.windows[n][:2]
+        number = np.searchsorted(values, hashes)
+        number[number == len(values)] = 0
+        ok = values[number] == hashes
+        at, number = at[ok], number[ok]
+        for j in range(n):
+            same = words[at + j] == self.words[begins[number] + j]
+            at, number = at[same], number[same]
+        return at, number
+
+    def scan(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, dict[int, tuple[list[tuple[int, int]], list[int]]]]:
+        """Words of each row, and for rows that are hit their spans of hit words and their items.
+
+        A row's window is looked at where its least k-gram hash is a kept one, as
+        it is in every window that an item has too. Hits that overlap or touch
+        make one span.
+        """
         words, row, _ = hashed_words(data, offsets, *byte_tables(_GAPS, lower=True))
         counts = np.bincount(row, minlength=len(offsets) - 1)
         first = np.concatenate([[0], np.cumsum(counts)])
-        places, short = defaultdict(list), defaultdict(list)
-        hashes = grams(words, self.k)
-        least = winnow(hashes, self.span) if len(hashes) >= self.span else hashes[:0]
-        known = (row[: len(least)] == row[self.window - 1 : self.window - 1 + len(least)]) & _member(least, self.kept)
-        for x in np.flatnonzero(known).tolist():
-            r = int(row[x])
-            places[r] += [x + y - int(first[r]) for y in np.flatnonzero(hashes[x : x + self.span] == least[x]).tolist()]
-        for n, kept in self.short_kept.items():
-            found = grams(words, n)
-            ok = (row[: len(found)] == row[n - 1 : n - 1 + len(found)]) & _member(found, kept)
-            for x in np.flatnonzero(ok).tolist():
-                short[int(row[x])].append((x - int(first[row[x]]), n, int(found[x])))
-        hit = {r: self.hits(words[first[r] : first[r + 1]], sorted(set(places[r])), short[r]) for r in places.keys() | short.keys()}
-        return counts, {r: h for r, h in hit.items() if h[1]}
+        edges = np.zeros(len(words) + 1, np.int64)
+        of_row, of_item = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for n, (_, _, owned, owners) in self.windows.items():
+            if n == self.window:
+                hashes = grams(words, self.k)
+                least = winnow(hashes, self.span) if len(hashes) >= self.span else hashes[:0]
+                at = np.flatnonzero((row[: len(least)] == row[n - 1 : n - 1 + len(least)]) & _member(least, self.kept))
+                found = window_hashes(words, at, n)
+            else:
+                found = grams(words, n)
+                at = np.flatnonzero(row[: len(found)] == row[n - 1 : n - 1 + len(found)])
+                found = found[at]
+            at, number = self.matched(words, at, found, n)
+            np.add.at(edges, at, 1)
+            np.add.at(edges, at + n, -1)
+            # each window of a row counts once, and then each item
+            pairs = np.unique(np.stack([row[at], number]), axis=1) if len(at) else np.zeros((2, 0), np.int64)
+            for x in range(0, pairs.shape[1], 4096):
+                r, w = pairs[:, x : x + 4096]
+                size = owned[w + 1] - owned[w]
+                places = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size) + np.repeat(owned[w], size)
+                met = np.unique(np.stack([np.repeat(r, size), owners[places]]), axis=1)
+                of_row.append(met[0])
+                of_item.append(met[1])
+        hit = np.cumsum(edges)[:-1] > 0
+        # a span ends with its row
+        begins = hit & np.append(True, ~hit[:-1] | (row[1:] != row[:-1]))[: len(hit)]
+        ends = hit & np.append(~hit[1:] | (row[1:] != row[:-1]), True)[: len(hit)]
+        found: dict[int, tuple[list, list]] = defaultdict(lambda: ([], []))
+        for a, b in zip(np.flatnonzero(begins).tolist(), np.flatnonzero(ends).tolist()):
+            r = int(row[a])
+            found[r][0].append((a - int(first[r]), b + 1 - int(first[r])))
+        met = np.unique(np.stack([np.concatenate(of_row), np.concatenate(of_item)]), axis=1)
+        for r, n in met.T.tolist():
+            found[r][1].append(n)
+        return counts, dict(found)
+
+
+def window_hashes(words: np.ndarray, at: np.ndarray, n: int) -> np.ndarray:
+    """The hashes of the runs of n words that begin at these places; as grams() has them."""
+    return grams_of([words[at + j] for j in range(n)])
 
 
 def _member(values: np.ndarray, kept: np.ndarray) -> np.ndarray:
@@ -126,15 +148,15 @@ def find_overlaps(docs: DataFrame, items: list[tuple[str, str]], window: int, k:
     """One pass over the documents for one block of items: n_words, spans of hit words, item ids, and the documents' columns but the text."""
     keys = [c for c in docs.columns if c != "text"]
     span_type = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+    shared = docs.sparkSession.sparkContext.broadcast(BenchmarkIndex(items, window, k))
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        index = BenchmarkIndex(items, window, k)
+        index = shared.value
         for batch, data, offsets in text_steps(batches):
             counts, found = index.scan(data, offsets)
             spans, names = [[] for _ in counts], [[] for _ in counts]
-            for r, (hit, of) in found.items():
-                edges = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
-                spans[r] = [{"start": int(a), "end": int(b)} for a, b in edges.reshape(-1, 2)]
+            for r, (runs, of) in found.items():
+                spans[r] = [{"start": a, "end": b} for a, b in runs]
                 names[r] = sorted({index.names[n] for n in of})
             yield pa.RecordBatch.from_pydict({**{c: batch.column(c) for c in keys}, "n_words": pa.array(counts, pa.int64()), "spans": pa.array(spans, span_type), "items": pa.array(names, pa.list_(pa.string()))})
 
@@ -152,11 +174,17 @@ def item_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[s
 
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: int = 5, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """The rows of docs, all columns as they are, whose texts share no window with the benchmark; narrow, a filter for each block."""
+    """The rows of docs, all columns as they are, whose texts share no window with the benchmark; narrow, a filter for each block.
+
+    Null and empty texts and texts of gaps only share nothing and stay, as do
+    repeated rows that are clean; an empty benchmark removes nothing.
+    """
 
     def flag(items: list[tuple[str, str]]):
+        shared = docs.sparkSession.sparkContext.broadcast(BenchmarkIndex(items, window, k))
+
         def shares(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-            index = BenchmarkIndex(items, window, k)
+            index = shared.value
             for batch in batches:
                 out = []
                 for _, data, offsets in text_steps(iter([pa.RecordBatch.from_arrays([batch], ["text"])])):
@@ -197,7 +225,12 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: in
 
 
 def contamination_digest(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated."""
+    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated, a row for each document row.
+
+    As contamination() has nulls, repeats, empty tables and clashing columns:
+    null texts have no words, and no row is merged with another. Equal item_ids
+    count as one item.
+    """
     found = contamination(docs, benchmark, **options)
     # spans of several passes may overlap: sort them, and count each word once
     merged = F.aggregate(F.array_sort("spans"), F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("upto")), lambda a, s: F.struct((a.n + F.greatest(F.lit(0).cast("long"), s.end - F.greatest(s.start, a.upto))).alias("n"), F.greatest(a.upto, s.end).alias("upto")), lambda a: a.n)
