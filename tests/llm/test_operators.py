@@ -14,18 +14,7 @@ import pytest
 from typedcensus.llm import bpe, chat, components, decontaminate, fingerprints, html, lines, near, quality, verify, warc
 from typedcensus.llm.queries import VOCABULARY
 
-WORD = re.compile(r"[^ \t\n\r\x0b\f]+")
-LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-
-
-def shingles(text, k=5):
-    w = WORD.findall((text or "").translate(LOWER))
-    return {tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} if w else set()
-
-
-def jaccard(a, b):
-    return len(a & b) / len(a | b) if a | b else 1.0
-
+from .plain import LOWER, jaccard, removed_by_force, shingles
 
 def texts(seed=1, n=40):
     """Random texts with exact copies, near copies, short, empty and null ones."""
@@ -172,19 +161,6 @@ def test_bpe(spark):
     assert len(got) == len(values)
 
 
-def removed_by_force(values, threshold=0.8, least=1):
-    seen, out = [], collections.defaultdict(list)
-    for i, t in enumerate(values):
-        for j, line in enumerate((t or "").split("\n")):
-            w = frozenset(WORD.findall(line))
-            if len(w) < least:
-                continue
-            if any(len(w & x) * 5 >= 4 * len(w | x) for x in seen):
-                out[i].append(j)
-            seen.append(w)
-    return out
-
-
 def line_texts():
     rnd = random.Random(5)
     words = [f"v{i}" for i in range(60)]

@@ -55,6 +55,8 @@ CASES = [
     "token=" + "x9Y8z7W6v5U4t3S2r1Q0p/o+nMlK" * 3 + "aaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaaa",
     "f47ac10b-58cc-4372-a567-0e02b2c3d479 ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789",
     "a" * 5000 + " secret=" + "Zq8" * 400,
+    "\U0001f600 ".join(f"token=abcdefgh{i:06d}" for i in range(700)),
+    "".join("a" * 40 + f"Q{i % 7}x9Zk3Lw8Vb{i % 5}Tn6Rm2Yp5Hc1Gd4Jf" for i in range(30)),
 ]
 
 

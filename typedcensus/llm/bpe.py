@@ -20,8 +20,8 @@ from .common import text_table
 
 #: The pre-tokeniser's pattern of byte-level BPE vocabularies.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Pieces whose ids a worker keeps; beyond that it forgets all and starts again.
-KEPT_PIECES = 400_000
+#: Pieces whose ids a worker keeps in a generation, and bytes of the longest one it keeps.
+KEPT_PIECES, LONGEST_KEPT = 400_000, 64
 
 
 def byte_letters() -> list[str]:
@@ -97,8 +97,11 @@ class BytePairCoder:
         """A piece seen before, or merged anew. Two generations are kept, so that frequent pieces stay."""
         found = self.older.get(text)
         if found is None:
-            ids = tuple(self.merge(text.encode()))
+            piece = text.encode()
+            ids = tuple(self.merge(piece))
             found = (",".join(map(str, ids)), ids)
+            if len(piece) > LONGEST_KEPT:
+                return found
         if len(self.kept) >= KEPT_PIECES:
             self.older, self.kept = self.kept, {}
         self.kept[text] = found

@@ -2,13 +2,20 @@
 
 A tree builder supplies the tags that authors leave out, visibility rules take
 away what a reader would not see, and the renderer keeps block spacing, lists
-and tables whose cells stand in aligned columns. No recursion: nesting may be
-as deep as a page likes.
+and tables whose cells stand in aligned columns. Seen are also what form fields
+hold, the chosen options of a select, text within svg and math, and an image's
+alternative text; of closed details only the summary. Not seen are elements that
+browsers never show, the hidden attribute, closed dialogs, and what a style
+attribute hides; style sheets and scripts are not run. No recursion and no scan
+of the open elements: work is in proportion to the page however deep it nests,
+and so is the text, since padding, indents and aligned nesting are bounded.
 """
 
 from __future__ import annotations
 
 import re
+from bisect import bisect_left
+from collections import defaultdict
 from collections.abc import Iterator
 from html import unescape
 
@@ -19,7 +26,7 @@ from pyspark.sql import functions as F
 #: Element names by their role in HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-UNSEEN = frozenset("head script style template noscript title iframe noembed noframes object video audio canvas svg math datalist select option optgroup textarea map".split())
+UNSEEN = frozenset("head script style template noscript title iframe noembed noframes object video audio canvas datalist map rp defs desc metadata symbol clippath annotation annotation-xml".split())
 HEAD_ONLY = frozenset("base link meta title style script".split())
 BLOCK = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section summary table tbody td tfoot th thead tr ul caption".split())
 SPACED = frozenset("p h1 h2 h3 h4 h5 h6 blockquote pre ul ol dl table figure fieldset menu dir hr".split())
@@ -40,9 +47,15 @@ ENDS = {
 }
 #: What a cell or row must stand in, and the tag that is supplied if it doesn't.
 NEEDS = {"td": ("tr", {"tr"}), "th": ("tr", {"tr"}), "tr": ("tbody", {"thead", "tbody", "tfoot"})}
-BARRIERS = {"td", "th", "caption", "table", "html"}
-
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))*)(?:>|\Z)", re.S)
+BARRIERS = ("td", "th", "caption", "table")
+#: What keeps a start tag from ending an outer p.
+P_SCOPE = (*BARRIERS, "button", "object")
+#: The types of input whose value is on show.
+SHOWN_INPUTS = frozenset(["", *"text search email url tel number date time month week datetime-local submit button reset".split()])
+#: A cell that is wider than this does not widen its column, nothing is indented further, and tables nested deeper than the last are set as blocks.
+WIDEST, MOST_INDENT, DEEPEST = 120, 160, 16
+
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']++|\"[^\"]*+(?:\"|\Z)|'[^']*+(?:'|\Z))*+)(?:>|\Z)", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
 _SPACE = re.compile(r"[ \t\n\r\f\xa0]+")
 _HIDES = re.compile(r"display\s*:\s*none|content-visibility\s*:\s*hidden", re.I)
@@ -61,23 +74,29 @@ def build_tree(html: str) -> Node:
     root = Node("html")
     body = Node("body")
     open_nodes = [root, body]
+    #: The places of open elements by tag, innermost last.
+    where: dict[str, list[int]] = defaultdict(list)
     root.children.append(body)
     at = 0
 
+    def innermost(tags) -> int:
+        return max((where[t][-1] for t in tags if where[t]), default=-1)
+
+    def close(place: int) -> None:
+        for node in open_nodes[place:]:
+            where[node.tag].pop()
+        del open_nodes[place:]
+
     def pop_to(tags: set[str], stops: set[str]) -> None:
-        for i in range(len(open_nodes) - 1, 1, -1):
-            if open_nodes[i].tag in tags:
-                del open_nodes[i:]
-                # an outer one may end too: a cell within a row, a row within a section
-                return pop_to(tags, stops)
-            if open_nodes[i].tag in stops or open_nodes[i].tag == "table":
-                return None
-        return None
+        # an outer one may end too: a cell within a row, a row within a section
+        while (place := innermost(tags)) > max(innermost(stops), innermost(("table",))):
+            close(place)
 
     def push(tag: str, attributes: dict[str, str]) -> None:
         node = Node(tag, attributes)
         open_nodes[-1].children.append(node)
         if tag not in VOID:
+            where[tag].append(len(open_nodes))
             open_nodes.append(node)
 
     while at < len(html):
@@ -96,14 +115,10 @@ def build_tree(html: str) -> Node:
                 if tag == "br":
                     push("br", {})
                 continue
-            for i in range(len(open_nodes) - 1, 1, -1):
-                if open_nodes[i].tag == tag:
-                    del open_nodes[i:]
-                    break
-                if open_nodes[i].tag in BARRIERS and tag not in ("table", "tr", "tbody", "thead", "tfoot"):
-                    break
+            if where[tag] and (where[tag][-1] >= innermost(BARRIERS) or tag in ("table", "tr", "tbody", "thead", "tfoot")):
+                close(where[tag][-1])
             continue
-        attributes = {k.lower(): unescape(a or b or c) for k, a, b, c in _ATTRIBUTE.findall(found[3])} if found[3].strip() else {}
+        attributes = {k.lower(): unescape(a or b or c) for k, a, b, c in reversed(_ATTRIBUTE.findall(found[3]))} if found[3].strip() else {}
         if tag in ("html", "body"):
             (root if tag == "html" else body).attributes.update(attributes)
             continue
@@ -112,17 +127,13 @@ def build_tree(html: str) -> Node:
                 push("head", attributes)
             continue
         if open_nodes[-1].tag == "head" and tag not in HEAD_ONLY and tag not in ("noscript", "template"):
-            open_nodes.pop()
+            close(len(open_nodes) - 1)
         if tag in CLOSES_P:
-            for i in range(len(open_nodes) - 1, 1, -1):
-                if open_nodes[i].tag == "p":
-                    del open_nodes[i:]
-                    break
-                if open_nodes[i].tag in BARRIERS or open_nodes[i].tag in ("button", "object"):
-                    break
+            if where["p"] and where["p"][-1] > innermost(P_SCOPE):
+                close(where["p"][-1])
         if tag in ENDS:
             pop_to(*ENDS[tag])
-        if tag in NEEDS and any(n.tag == "table" for n in open_nodes):
+        if tag in NEEDS and where["table"]:
             wanted = [tag]
             while wanted[-1] in NEEDS and open_nodes[-1].tag not in NEEDS[wanted[-1]][1]:
                 wanted.append(NEEDS[wanted[-1]][0])
@@ -132,35 +143,74 @@ def build_tree(html: str) -> Node:
         if tag in RAW:
             end = re.compile(rf"</{tag}(?=[\s/>]|\Z)", re.I).search(html, at)
             stop = end.start() if end else len(html)
-            open_nodes[-1].children.append(html[at:stop])
+            raw = html[at:stop]
+            open_nodes[-1].children.append(unescape(raw).removeprefix("\n") if tag == "textarea" else raw)
             at = stop
     return root
 
 
+class Frame:
+    """An indented part: what its lines begin with, what the next line begins with instead, and the blank lines asked for before it."""
+
+    __slots__ = ("indent", "first", "blank")
+
+    def __init__(self, indent: str = "", first: str | None = None):
+        self.indent, self.first, self.blank = indent, first, 0
+
+
 class Lines:
-    """Text lines under construction: spaces collapse, blocks start on new lines with at most the asked blank lines between."""
+    """Text lines under construction: spaces collapse, blocks start on new lines with at most the asked blank lines between.
+
+    Indented parts are frames on a stack; a frame has begun when a line is in it.
+    """
 
     def __init__(self) -> None:
         self.lines: list[str] = []
         self.now: list[str] = []
-        self.blank = 0
         self.space = False
+        self.frames = [Frame()]
+        self.begun = 0
+
+    def _blanks(self) -> None:
+        # asked for by the innermost part that has lines; what parts ask for before their first line is nothing
+        if self.begun:
+            part = self.frames[self.begun - 1]
+            self.lines += [""] * part.blank
+            part.blank = 0
+        for part in self.frames[self.begun :]:
+            part.blank = 0
+        self.begun = len(self.frames)
 
     def end_line(self) -> None:
         if self.now:
             self._blanks()
-            self.lines.append("".join(self.now).rstrip(" "))
+            top = self.frames[-1]
+            begin = top.indent if top.first is None else top.first
+            for part in reversed(self.frames):
+                if part.first is None:
+                    break
+                part.first = None
+            self.lines.append((begin + "".join(self.now)).rstrip(" "))
             self.now = []
         self.space = False
 
-    def _blanks(self) -> None:
-        if self.lines:
-            self.lines += [""] * self.blank
-        self.blank = 0
-
     def block(self, blank: int) -> None:
         self.end_line()
-        self.blank = max(self.blank, blank)
+        self.frames[-1].blank = max(self.frames[-1].blank, blank)
+
+    def enter(self, mark: str) -> None:
+        """Begin a part whose first line has a mark before it, and whose others are indented as far."""
+        self.end_line()
+        top = self.frames[-1]
+        wide = len(top.indent) + len(mark) > MOST_INDENT
+        begin = top.indent if top.first is None else top.first
+        first = begin + mark if mark.strip() and len(begin) <= MOST_INDENT else (begin if wide else begin + " " * len(mark))
+        self.frames.append(Frame(top.indent if wide else top.indent + " " * len(mark), first))
+
+    def leave(self) -> None:
+        self.end_line()
+        self.frames.pop()
+        self.begun = min(self.begun, len(self.frames))
 
     def text(self, s: str, keep: bool) -> None:
         if keep:
@@ -186,15 +236,18 @@ class Lines:
     def break_line(self) -> None:
         if self.now:
             self.end_line()
-        elif self.lines:
+        elif self.begun == len(self.frames):
             self._blanks()
             self.lines.append("")
 
     def add(self, lines: list[str]) -> None:
+        for line in lines:
+            self.end_line()
+            if line:
+                self.now.append(line)
+            else:
+                self.break_line()
         self.end_line()
-        if lines:
-            self._blanks()
-            self.lines += lines
 
     def done(self) -> list[str]:
         self.end_line()
@@ -203,33 +256,64 @@ class Lines:
 
 def hidden(node: Node) -> bool:
     a = node.attributes
-    return node.tag in UNSEEN or "hidden" in a or a.get("aria-hidden", "").lower() == "true" or bool(_HIDES.search(a.get("style", "")))
+    return node.tag in UNSEEN or "hidden" in a or (node.tag == "dialog" and "open" not in a) or bool(_HIDES.search(a.get("style", "")))
+
+
+def options(node: Node) -> list[Node]:
+    """The options of a select that are on show: all of a list box, else the last selected one or the first."""
+    found, stack = [], [node]
+    while stack:
+        for child in stack.pop().children:
+            if isinstance(child, Node) and not hidden(child):
+                (found if child.tag == "option" else stack).append(child)
+    size = node.attributes.get("size", "")
+    if "multiple" in node.attributes or re.fullmatch(r"\d{1,6}", size) and int(size) > 1:
+        return found
+    return [o for o in found if "selected" in o.attributes][-1:] or found[:1]
+
+
+def field_text(node: Node) -> str:
+    """What an input shows: its value, its placeholder where that is empty, or an image's alternative text."""
+    a = node.attributes
+    kind = a.get("type", "").lower()
+    if kind == "image":
+        return a.get("alt", "")
+    return a.get("value", "") or (a.get("placeholder", "") if kind not in ("submit", "button", "reset") else "") if kind in SHOWN_INPUTS else ""
 
 
 def aligned(rows: list[list[tuple[list[str], int]]]) -> list[str]:
-    """Table rows as lines: a column is as wide as its widest cell that spans no other; two spaces between columns."""
-    widths: list[int] = []
+    """Table rows as lines, two spaces between columns.
+
+    A column is as wide as its widest cell that spans no other and is no wider
+    than WIDEST; what follows a wider cell moves on. Columns in which no cell
+    begins take no room.
+    """
+    widths: dict[int, int] = {}
     for row in rows:
         column = 0
         for lines, span in row:
-            widths += [0] * (column + span - len(widths))
-            if span == 1:
-                widths[column] = max(widths[column], *map(len, lines), 0) if lines else widths[column]
+            fits = [len(x) for x in lines if len(x) <= WIDEST] if span == 1 else []
+            widths[column] = max(widths.get(column, 0), *fits, 0) if fits else widths.get(column, 0)
             column += span
+    begins = sorted(widths)
+    room = [0]
+    for column in begins:
+        room.append(room[-1] + widths[column] + 2)
     out = []
     for row in rows:
+        places, column = [], 0
+        for lines, span in row:
+            width = room[bisect_left(begins, column + span)] - room[bisect_left(begins, column)] - 2
+            places.append((lines, min(width, WIDEST)))
+            column += span
         for k in range(max((len(lines) for lines, _ in row), default=0)):
-            column, pieces = 0, []
-            for lines, span in row:
-                width = sum(widths[column : column + span]) + 2 * (span - 1)
-                pieces.append((lines[k] if k < len(lines) else "").ljust(width))
-                column += span
-            out.append("  ".join(pieces).rstrip())
+            out.append("  ".join((lines[k] if k < len(lines) else "").ljust(width) for lines, width in places).rstrip())
     return out
 
 
 def render(root: Node) -> str:
     """All visible text of the tree, laid out."""
+    # a table that is set as blocks has None for its rows
     outs, tables, counters = [Lines()], [], []
     keep = 0
     stack: list[tuple] = [(root, False, True)]
@@ -240,6 +324,9 @@ def render(root: Node) -> str:
                 outs[-1].text(node, keep > 0)
             continue
         tag = node.tag
+        in_cells = bool(tables) and tables[-1] is not None
+        part = tag in BLOCK and not (in_cells and tag in ("td", "th", "tr", "tbody", "thead", "tfoot"))
+        listed = tag in ("ul", "ol", "menu", "dir")
         if not leaving:
             if hidden(node):
                 continue
@@ -251,45 +338,47 @@ def render(root: Node) -> str:
             if tag == "hr":
                 outs[-1].block(1)
                 continue
-            if tag == "img":
-                if seen and node.attributes.get("alt"):
-                    outs[-1].text(node.attributes["alt"], False)
+            if tag in ("img", "input"):
+                shown = node.attributes.get("alt", "") if tag == "img" else field_text(node)
+                if seen and shown:
+                    outs[-1].text(shown, False)
                 continue
-            if tag == "input":
-                if seen and node.attributes.get("type", "").lower() in ("submit", "button", "reset"):
-                    outs[-1].text(node.attributes.get("value", ""), False)
-                continue
-            if tag in BLOCK and tag not in ("td", "th", "tr", "tbody", "thead", "tfoot"):
-                nested = tag in ("ul", "ol", "menu", "dir") and bool(counters)
-                outs[-1].block(0 if nested or tag not in SPACED else 1)
-            if tag in ("ul", "ol", "menu", "dir"):
+            if part:
+                outs[-1].block(0 if listed and counters or tag not in SPACED else 1)
+            if listed:
                 start = node.attributes.get("start", "1")
                 counters.append(int(start) if tag == "ol" and re.fullmatch(r"-?\d{1,9}", start) else (1 if tag == "ol" else None))
-            elif tag in ("li", "dd", "blockquote", "caption") or tag in ("td", "th") and tables:
+            elif tag == "li":
+                mark = "- "
+                if counters and counters[-1] is not None:
+                    mark = f"{counters[-1]}. "
+                    counters[-1] += 1
+                outs[-1].enter(mark)
+            elif tag in ("dd", "blockquote"):
+                outs[-1].enter("    ")
+            elif tag in ("td", "th") and in_cells:
                 outs.append(Lines())
             elif tag == "table":
-                tables.append([])
-            elif tag == "tr" and tables:
+                tables.append([] if len(tables) < DEEPEST else None)
+            elif tag == "tr" and in_cells:
                 tables[-1].append([])
-            keep += tag == "pre"
+            keep += tag in ("pre", "textarea")
             stack.append((node, True, seen))
-            stack.extend((child, False, seen) for child in reversed(node.children))
+            children = node.children
+            if tag == "select":
+                children = options(node)
+            elif tag == "details" and "open" not in node.attributes:
+                children = [c for c in children if isinstance(c, Node) and c.tag == "summary"][:1]
+            elif tag == "option" and node.attributes.get("label"):
+                children = [node.attributes["label"]]
+            stack.extend((child, False, seen) for child in reversed(children))
             continue
-        keep -= tag == "pre"
-        if tag in ("ul", "ol", "menu", "dir"):
+        keep -= tag in ("pre", "textarea")
+        if listed:
             counters.pop()
-        elif tag == "li":
-            lines = outs.pop().done()
-            mark = "- "
-            if counters and counters[-1] is not None:
-                mark = f"{counters[-1]}. "
-                counters[-1] += 1
-            outs[-1].add([(mark if i == 0 else " " * len(mark)) + x if x or i == 0 else "" for i, x in enumerate(lines)])
-        elif tag in ("dd", "blockquote"):
-            outs[-1].add(["    " + x if x else "" for x in outs.pop().done()])
-        elif tag == "caption":
-            outs[-1].add(outs.pop().done())
-        elif tag in ("td", "th") and tables:
+        elif tag in ("li", "dd", "blockquote"):
+            outs[-1].leave()
+        elif tag in ("td", "th") and in_cells:
             lines = outs.pop().done()
             span = node.attributes.get("colspan", "1")
             span = max(1, min(1000, int(span))) if re.fullmatch(r"\d{1,6}", span) else 1
@@ -297,10 +386,9 @@ def render(root: Node) -> str:
                 tables[-1].append([])
             tables[-1][-1].append((lines, span))
         elif tag == "table":
-            outs[-1].add(aligned(tables.pop()))
-        if tag in BLOCK and tag not in ("td", "th", "tr", "tbody", "thead", "tfoot"):
-            nested = tag in ("ul", "ol", "menu", "dir") and bool(counters)
-            outs[-1].block(0 if nested or tag not in SPACED else 1)
+            outs[-1].add(aligned(tables.pop() or []))
+        if part:
+            outs[-1].block(0 if listed and counters or tag not in SPACED else 1)
     return "\n".join(outs[0].done())
 
 

@@ -2,16 +2,15 @@
 
 from __future__ import annotations
 
-import os
 from collections.abc import Callable
 
+from typedcensus import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from . import bpe, chat, decontaminate, fingerprints, html, lines, near, quality, secrets, warc
 
-#: The folder of public vocabulary files; a parameter, and never copied.
-TOKENIZERS = os.environ.get("TYPEDCENSUS_TOKENIZERS", "/opt/tokenizers")
-VOCABULARY = f"{TOKENIZERS}/byte_bpe_50k.json"
+#: The public vocabulary file that the query uses; a parameter of the operator, and never copied.
+VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -47,7 +46,7 @@ def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lines.repeated_lines(table(spark, sf_dir, "documents"), least_words=1)
+    return lines.repeated_lines(table(spark, sf_dir, "documents"))
 
 
 def op10_near(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -58,15 +58,26 @@ def matches(text: Column, pattern: str) -> Column:
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     between = F.split(text, pattern, -1)
 
+    # arrays grow by copying, so places are summed up within blocks of matches, from the sums of the blocks before
+    def upto(pairs: Column, at: Column) -> Column:
+        empty = F.array().cast("array<struct<start:int,found:string>>")
+        return F.aggregate(pairs, F.struct(at.alias("at"), empty.alias("out")), lambda a, p: F.struct((a.at + p.gap + F.length(p.found)).alias("at"), F.concat(a.out, F.array(F.struct((a.at + p.gap).alias("start"), p.found.alias("found")))).alias("out")), lambda a: a.out)
+
+    def blocks_before(blocks: Column) -> Column:
+        sums = F.transform(blocks, lambda b: F.aggregate(b, F.lit(0), lambda n, p: n + p.gap + F.length(p.found)))
+        return F.aggregate(sums, F.array(F.lit(0)), lambda a, n: F.concat(a, F.array(F.element_at(a, -1) + n)))
+
     def place(all_found: Column) -> Column:
         pairs = F.zip_with(all_found, F.slice(between, F.lit(1), F.size(all_found)), lambda m, gap: F.struct(F.length(gap).alias("gap"), m.alias("found")))
-        empty = F.array().cast("array<struct<start:int,found:string>>")
-        start = F.struct(F.lit(0).alias("at"), empty.alias("out"))
-        return F.aggregate(pairs, start, lambda a, p: F.struct((a.at + p.gap + F.length(p.found)).alias("at"), F.concat(a.out, F.array(F.struct((a.at + p.gap).alias("start"), p.found.alias("found")))).alias("out")), lambda a: a.out)
+        cut = _let(pairs, lambda all_pairs: F.transform(F.sequence(F.lit(1), F.size(all_found), F.lit(BLOCK)), lambda i: F.slice(all_pairs, i, F.lit(BLOCK))))
+        placed = _let(cut, lambda blocks: F.flatten(F.zip_with(blocks, F.slice(blocks_before(blocks), F.lit(1), F.size(blocks)), upto)))
+        return F.when(F.size(all_found) > 0, placed).otherwise(F.array().cast("array<struct<start:int,found:string>>"))
 
     return _let(found, place)
 
 
+#: Matches that are placed in one go.
+BLOCK = 256
 _NONE = "array<struct<start:int,kind:int,end:int>>"
 
 
@@ -99,18 +110,19 @@ def windows_over(candidate: Column, c: CharacterClass) -> Column:
             total = a.total + F.get(weight, came + 1) - F.get(weight, came) + F.when(went.isNotNull(), F.get(weight, went - 1) - F.get(weight, went)).otherwise(0.0)
             counts = F.transform(a.counts, lambda n, k: n + F.when(k == enters, 1).otherwise(0) - F.when(k == leaves, 1).otherwise(0))
 
+            # the last span is held apart while it grows, so that the others are copied only when it ends
             def close(t: Column) -> Column:
                 high = (i >= w - 1) & (t <= most)
-                begin, last = i - (w - 1), F.try_element_at(a.out, F.lit(-1))
-                grown = F.concat(F.slice(a.out, F.lit(1), F.size(a.out) - 1), F.array(F.struct(last["from"].alias("from"), (i + 1).alias("to"))))
-                added = F.concat(a.out, F.array(F.struct(begin.alias("from"), (i + 1).alias("to"))))
-                out = F.when(~high, a.out).when(last["to"] >= begin, grown).otherwise(added)
-                return F.struct(counts.alias("counts"), t.alias("total"), out.alias("out"))
+                begin = i - (w - 1)
+                joins, ends = high & (a.to >= begin), high & (a.to < begin)
+                out = F.when(ends & (a.to > 0), F.concat(a.out, F.array(F.struct(a["from"].alias("from"), a.to.alias("to"))))).otherwise(a.out)
+                return F.struct(counts.alias("counts"), t.alias("total"), out.alias("out"), F.when(ends, begin).otherwise(a["from"]).alias("from"), F.when(joins | ends, i + 1).otherwise(a.to).alias("to"))
 
             return _let(total, close)
 
-        start = F.struct(F.lit([0] * len(c.characters)).cast("array<int>").alias("counts"), F.lit(0.0).alias("total"), F.array().cast(spans).alias("out"))
-        return F.aggregate(F.sequence(F.lit(0), F.size(code) - 1), start, step, lambda a: a.out)
+        start = F.struct(F.lit([0] * len(c.characters)).cast("array<int>").alias("counts"), F.lit(0.0).alias("total"), F.array().cast(spans).alias("out"), F.lit(0).alias("from"), F.lit(0).alias("to"))
+        last = lambda a: F.when(a.to > 0, F.concat(a.out, F.array(F.struct(a["from"].alias("from"), a.to.alias("to"))))).otherwise(a.out)
+        return F.aggregate(F.sequence(F.lit(0), F.size(code) - 1), start, step, last)
 
     return _let(codes, slide)
 
@@ -145,6 +157,12 @@ def _of_kind(k: int):
 
 
 def secrets_digest(docs: DataFrame) -> DataFrame:
+    """doc_id, n_assign, n_access, n_hex, base_sha256, spans, a row for each document row.
+
+    Null and empty texts have no spans, so zeros and the hash of an empty string;
+    repeated rows have a row each, a null doc_id stays null, an empty table gives
+    no rows, and other columns, whatever their names, are not read.
+    """
     names = [f[0] for f in FORMS] + [c.name for c in CLASSES]
     rows = find_secrets(docs)
     counts = [F.size(F.filter("base", _of_kind(k))).cast("long").alias(f"n_{f[0]}") for k, f in enumerate(FORMS)]
