@@ -12,12 +12,12 @@ from typedcensus.llm.queries import VOCABULARY, table
 def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier does not reject; it learns from the labelled ones among those it is given."""
     model = quality.learn(docs, table(spark, sf_dir, "labels"))
-    return quality.score_documents(docs, model).where("predicted = 1").select(*docs.columns)
+    return quality.likely_good(docs, model)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without lines that an earlier line resembles; documents that lose all their words go."""
-    return lines.without_repeated_lines(docs, least_words=1)
+    return lines.without_repeated_lines(docs)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
