@@ -81,7 +81,7 @@ def enumerate_sets(root: int, root_lab: int, arcs: list[tuple[int, int, int, boo
 def ball_tasks(g: TypedGraph, roots: DataFrame, e_max: int, d_max: int | None, mask_root: bool, split: bool) -> DataFrame:
     """root, root_lab, branch (null: the whole ball) and the ball's arcs as one array."""
     gathered = ball_arcs(g, roots, e_max, d_max).groupBy("root").agg(F.array_sort(F.collect_list(F.struct("src", "dst", "dst_lab", "dst_open"))).alias("arcs"))
-    start = seeds(g, roots, mask_root).select("root", F.col("members")[0]["lab"].alias("root_lab"))
+    start = seeds(g, roots, mask_root).select("root", F.col("lab0").alias("root_lab"))
     rows = start.join(gathered, "root")
     at_root = F.size(F.filter("arcs", lambda a: a.src == F.col("root")))
     branches = F.sequence(F.lit(0), at_root - 1) if split else F.array(F.lit(None).cast("int"))

@@ -1,11 +1,15 @@
 """Rooted census by levels: all edge sets of j edges grow into those of j + 1.
 
 A state is a root, its members (node, label, whether it may be grown from, packed
-sequence) and its picked edges. Growth joins open members with arcs; equal edge
-sets are merged. With group_last the last level is not made: newcomers of one
-label at one member give the same shape, so label degrees are joined instead of
-arcs. An edge set then is reached from as many parents as it has removable
-edges, r of them, and each parent adds WEIGHT / r of it.
+sequence, the step at which it came) and its picked edges in their own order:
+each time the least edge that can be added. All are columns of their own, so that
+growth is plain arithmetic in generated code. Growth joins open members with arcs
+and keeps a child only if its new edge is the last in the child's own order, so
+each edge set has one parent and nothing is merged or shuffled but for the join.
+With group_last the last level is not made: newcomers of one label at one member
+give the same shape, so label degrees are joined instead of arcs. An edge set
+then is reached from as many parents as it has removable edges, r of them, and
+each parent adds WEIGHT / r of it.
 """
 
 from __future__ import annotations
@@ -44,8 +48,7 @@ def seeds(g: TypedGraph, roots: DataFrame, mask_root: bool) -> DataFrame:
     known = F.when(F.col("own_lab").isNull(), F.raise_error(F.concat(F.lit("no such node: "), F.col("root").cast("string")))).otherwise(F.col("own_lab"))
     lab = F.lit(k) if mask_root else F.col("own_lab")
     rows = rows.withColumn("own_lab", known)
-    member = F.struct(F.col("root").alias("nid"), lab.cast("int").alias("lab"), F.col("own_lab").alias("own_lab"), F.lit(True).alias("open"), base(lab, k).alias("val"))
-    return rows.select("root", F.array(member).alias("members"), F.array().cast("array<struct<u:bigint,v:bigint>>").alias("picked"))
+    return rows.select("root", F.lit(1).alias("size"), F.col("root").alias("nid0"), lab.cast("int").alias("lab0"), unit(lab.cast("int"), k).alias("unit0"), F.col("own_lab").alias("own0"), F.lit(True).alias("open0"), base(lab, k).alias("val0"), F.lit(0).alias("step0"))
 
 
 def usable_arcs(g: TypedGraph, d_max: int | None) -> DataFrame:
@@ -54,31 +57,68 @@ def usable_arcs(g: TypedGraph, d_max: int | None) -> DataFrame:
     return g.arcs.select("src", "dst", "dst_lab", is_open.alias("dst_open"))
 
 
-def grow(states: DataFrame, arcs: DataFrame, k: int) -> DataFrame:
-    """All edge sets of one more edge, each once. An edge may be added at an open member."""
-    at = states.select("root", "members", "picked", F.explode(F.filter("members", lambda m: m.open)).alias("at"))
-    met = at.join(arcs, F.col("at.nid") == F.col("src"))
-    edge = F.struct(F.least("src", "dst").alias("u"), F.greatest("src", "dst").alias("v"))
-    met = met.withColumn("edge", edge).where(~F.array_contains("picked", F.col("edge")))
-    inside = F.get(F.filter("members", lambda m: m.nid == F.col("dst")), 0)
-    met = met.withColumn("inside", inside)
-    far_lab = F.coalesce("inside.lab", "dst_lab")
-
-    def bumped(m: Column) -> Column:
-        val = F.when(m.nid == F.col("src"), m.val + unit(far_lab, k)).when(m.nid == F.col("dst"), m.val + unit(F.col("at.lab"), k)).otherwise(m.val)
-        return F.struct(m.nid.alias("nid"), m.lab.alias("lab"), m.own_lab.alias("own_lab"), m.open.alias("open"), val.alias("val"))
-
-    newcomer = F.struct(F.col("dst").alias("nid"), F.col("dst_lab").alias("lab"), F.col("dst_lab").alias("own_lab"), F.col("dst_open").alias("open"), (base(F.col("dst_lab"), k) + unit(F.col("at.lab"), k)).alias("val"))
-    members = F.transform("members", bumped)
-    members = F.when(F.col("inside").isNull(), F.concat(members, F.array(newcomer))).otherwise(members)
-    grown = met.select("root", members.alias("members"), F.array_sort(F.concat("picked", F.array(F.col("edge")))).alias("picked"))
-    return grown.dropDuplicates(["root", "picked"])
-
-
-def emit(states: DataFrame) -> DataFrame:
-    """root, packed code and its count, partially summed."""
-    coded = states.select("root", code_of(F.transform("members", lambda m: m.val)).alias("packed"))
-    return coded.groupBy("root", "packed").agg(F.count(F.lit(1)).alias("cnt"))
+def level_arcs(g: TypedGraph, d_max: int | None, k: int) -> DataFrame:
+    """Usable arcs with the numbers that their far end brings to a code; written once, as every level reads them."""
+    return written(usable_arcs(g, d_max).withColumns({"dst_unit": unit(F.col("dst_lab"), k), "dst_base": base(F.col("dst_lab"), k)}), "census-arcs")
+
+
+def _pick(at: Column, names: list[str]) -> Column:
+    """The column whose place is `at`; null where `at` is."""
+    out = F.when(at == 0, F.col(names[0]))
+    for i, name in enumerate(names[1:], 1):
+        out = out.when(at == i, F.col(name))
+    return out
+
+
+def grow(states: DataFrame, arcs: DataFrame, level: int) -> DataFrame:
+    """All edge sets of `level` edges from those of one less, each once. An edge may be added at an open member.
+
+    An edge that could be added from some step on comes last in the child's order
+    if it is greater than all edges picked after that step.
+    """
+    old, steps = range(level), range(1, level)
+    places = F.array(*[F.struct(F.lit(i).alias("at"), F.col(f"nid{i}").alias("at_nid"), F.col(f"unit{i}").alias("at_unit"), F.col(f"step{i}").alias("at_step"), F.col(f"open{i}").alias("at_open")) for i in old])
+    at = states.select("*", F.inline(places)).where("at_open")
+    met = at.join(arcs, F.col("at_nid") == F.col("src"))
+    inside = F.coalesce(*[F.when(F.col(f"nid{i}") == F.col("dst"), i) for i in old])
+    met = met.select("*", F.least("src", "dst").alias("eu"), F.greatest("src", "dst").alias("ev"), inside.alias("inside"))
+    # an edge between two open members is met at the one that came first
+    first = F.col("inside").isNull() | ~_pick(F.col("inside"), [f"open{i}" for i in old]) | (F.col("at_step") < _pick(F.col("inside"), [f"step{i}" for i in old]))
+    for i in steps:
+        new = (F.col(f"u{i}") != F.col("eu")) | (F.col(f"v{i}") != F.col("ev"))
+        last = (F.col(f"u{i}") < F.col("eu")) | ((F.col(f"u{i}") == F.col("eu")) & (F.col(f"v{i}") < F.col("ev")))
+        first = first & new & ((F.col("at_step") >= i) | last)
+    met = met.where(first)
+    far = F.coalesce(_pick(F.col("inside"), [f"unit{i}" for i in old]), F.col("dst_unit"))
+    met = met.withColumn("far", far)
+    come = {"nid": F.col("dst"), "lab": F.col("dst_lab"), "unit": F.col("dst_unit"), "own": F.col("dst_lab"), "open": F.col("dst_open"), "val": F.col("dst_base") + F.col("at_unit"), "step": F.lit(level)}
+    columns = [F.col("root"), F.when(F.col("inside").isNull(), F.col("size") + 1).otherwise(F.col("size")).alias("size")]
+    for i in range(level + 1):
+        is_new = F.col("inside").isNull() & (F.col("size") == i)
+        for name, value in come.items():
+            kept = F.col(f"{name}{i}") if i < level else F.lit(None)
+            if name == "val" and i < level:
+                kept = kept + F.when(F.col("at") == i, F.col("far")).when(F.col("inside") == i, F.col("at_unit")).otherwise(0)
+            # the root is never new
+            columns.append((F.when(is_new, value).otherwise(kept) if i else kept).alias(f"{name}{i}"))
+    columns += [F.col(f"{end}{i}") for i in steps for end in "uv"]
+    return met.select(*columns, F.col("eu").alias(f"u{level}"), F.col("ev").alias(f"v{level}"))
+
+
+def in_arrays(states: DataFrame, level: int) -> DataFrame:
+    """root, members and picked as arrays, the edges by their ends."""
+    member = [F.struct(*[F.col(f"{name}{i}").alias(name) for name in ("nid", "lab", "own", "open", "val")]) for i in range(level + 1)]
+    picked = [F.struct(F.col(f"u{i}").alias("u"), F.col(f"v{i}").alias("v")) for i in range(1, level + 1)]
+    picked = F.array(*picked) if picked else F.array().cast("array<struct<u:bigint,v:bigint>>")
+    return states.select("root", F.slice(F.array(*member), F.lit(1), F.col("size")).alias("members"), picked.alias("picked"))
+
+
+def emit(states: DataFrame, level: int) -> DataFrame:
+    """root, packed code and its count. States are counted by their sequences as they stand first, as numbers; only what differs is sorted to codes."""
+    values = [f"val{i}" for i in range(level + 1)]
+    counted = states.groupBy("root", "size", *values).agg(F.count(F.lit(1)).alias("cnt"))
+    packed = F.slice(code_of(F.array(*values)), F.lit(1), F.col("size"))
+    return counted.groupBy("root", packed.alias("packed")).agg(F.sum("cnt").alias("cnt"))
 
 
 def growable(picked: Column, members: Column, root: Column, rounds: int) -> Column:
@@ -113,6 +153,7 @@ def removable(picked: Column, members: Column, root: Column, keep: Column | None
 def grouped_last(states: DataFrame, g: TypedGraph, k: int, n_picked: int) -> DataFrame:
     """root, packed code and weight (WEIGHT times the count) of all sets of one more edge, without making them."""
     # every graph edge among the members, picked or not: by one equi-join of member pairs
+    states = written(in_arrays(states, n_picked), "census-parents")
     pairs = states.select("root", "picked", F.explode(F.flatten(F.transform("members", lambda a: F.transform(F.filter("members", lambda b: a.nid < b.nid), lambda b: F.struct(a.nid.alias("u"), b.nid.alias("v")))))).alias("pair")).select("root", "picked", "pair.*")
     among = pairs.join(g.edges.select("u", "v"), ["u", "v"]).groupBy("root", "picked").agg(F.collect_list(F.struct("u", "v")).alias("inner_edges"))
     full = states.join(among, ["root", "picked"], "left").withColumn("inner_edges", F.coalesce("inner_edges", F.array().cast("array<struct<u:bigint,v:bigint>>")))
@@ -121,7 +162,7 @@ def grouped_last(states: DataFrame, g: TypedGraph, k: int, n_picked: int) -> Dat
     at = full.select("*", F.explode(F.filter("members", lambda m: m.open)).alias("at"))
     at = at.withColumn("r", 1 + removable(F.col("picked"), F.col("members"), F.col("root"), F.col("at.nid"), n_picked))
     met = at.join(label_degrees(g).withColumnRenamed("nid", "at_nid"), F.col("at.nid") == F.col("at_nid"))
-    inside = F.size(F.filter("members", lambda m: (m.own_lab == F.col("dst_lab")) & F.exists("inner_edges", lambda e: ((e.u == m.nid) & (e.v == F.col("at.nid"))) | ((e.v == m.nid) & (e.u == F.col("at.nid"))))))
+    inside = F.size(F.filter("members", lambda m: (m.own == F.col("dst_lab")) & F.exists("inner_edges", lambda e: ((e.u == m.nid) & (e.v == F.col("at.nid"))) | ((e.v == m.nid) & (e.u == F.col("at.nid"))))))
     met = met.withColumn("outside", F.col("cnt") - inside).where("outside > 0")
     values = F.transform("members", lambda m: F.when(m.nid == F.col("at.nid"), m.val + unit(F.col("dst_lab"), k)).otherwise(m.val))
     packed = code_of(F.concat(values, F.array(base(F.col("dst_lab"), k) + unit(F.col("at.lab"), k))))
@@ -141,23 +182,23 @@ def grouped_last(states: DataFrame, g: TypedGraph, k: int, n_picked: int) -> Dat
 def census_by_levels(g: TypedGraph, roots: DataFrame, e_max: int, d_max: int | None = None, mask_root: bool = False, min_edges: int = 1, group_last: bool = False) -> DataFrame:
     """root, code, n_edges, cnt: how many connected edge sets around each root have each code."""
     check_options(e_max, d_max)
-    k = width(g, mask_root)
-    states, arcs = seeds(g, roots, mask_root), usable_arcs(g, d_max)
+    g, k = g.stored, width(g, mask_root)
+    states, arcs = seeds(g, roots, mask_root), level_arcs(g, d_max, k)
     found = []
     if min_edges == 0:
-        found.append(emit(states).withColumn("n_edges", F.lit(0)))
+        found.append(emit(states, 0).withColumn("n_edges", F.lit(0)))
     for level in range(1, e_max + 1):
         if group_last and level == e_max and level > 1:
             weighed = grouped_last(states, g, k, level - 1)
             whole = F.when(F.col("weight") % WEIGHT == 0, F.col("weight") / WEIGHT).otherwise(F.raise_error(F.lit("shares of an edge set do not add up")))
             found.append(weighed.select("root", "packed", whole.cast("bigint").alias("cnt"), F.lit(level).alias("n_edges")))
             break
-        states = grow(states, arcs, k)
+        states = grow(states, arcs, level)
         if WRITE_FROM <= level < e_max:
             states = written(states, "census-level")
-        found.append(emit(states).withColumn("n_edges", F.lit(level)))
+        found.append(emit(states, level).withColumn("n_edges", F.lit(level)))
     if not found:
-        found.append(emit(states).withColumn("n_edges", F.lit(0)).where(F.lit(False)))
+        found.append(emit(states, 0).withColumn("n_edges", F.lit(0)).where(F.lit(False)))
     total = found[0]
     for part in found[1:]:
         total = total.unionByName(part)

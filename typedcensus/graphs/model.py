@@ -8,6 +8,8 @@ from functools import cached_property
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..session import written
+
 #: Node ids are type code * 10**12 + key; a letter names the type.
 TYPE_CODES = {"R": 1, "N": 2, "C": 3, "S": 4, "P": 5, "O": 6, "D": 7, "K": 8, "U": 9, "E": 10, "T": 11, "H": 12, "W": 13, "X": 14, "G": 15}
 SPAN = 10**12
@@ -67,6 +69,11 @@ class TypedGraph:
         arcs = self.half_arcs.join(about.select(F.col("nid").alias("src"), F.col("lab").alias("src_lab"), F.col("deg").alias("src_deg")), "src")
         return arcs.join(about.select(F.col("nid").alias("dst"), F.col("lab").alias("dst_lab"), F.col("deg").alias("dst_deg")), "dst").select("src", "dst", "src_lab", "dst_lab", "src_deg", "dst_deg")
 
+    @cached_property
+    def stored(self) -> TypedGraph:
+        """The same graph read from written nodes and edges: whatever built it runs once."""
+        return TypedGraph(written(self.nodes.select("nid", "label"), "graph-nodes"), written(self.edges, "graph-edges"), self.label_order)
+
     def validate(self) -> dict[str, int]:
         """Counts of violations: nodes without or outside the labels, repeated nodes, loops, reversed or dangling edges."""
         n = self.labelled.agg(F.count_if(F.col("label").isNull()).alias("null_labels"), F.count_if(F.col("lab") == 0).alias("unknown_labels"), (F.count(F.lit(1)) - F.count_distinct("nid")).alias("repeated_nodes")).first()
