@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.draws import RANGE, draw
 from ..graphs.model import TypedGraph
 from ..graphs.stats import degrees, drop_hub_roots
+from ..session import written
 from .balls import census_by_balls
 from .canonical import census_exact
 from .closed_form import census_closed_form
@@ -37,26 +38,42 @@ class CensusTooLarge(ValueError):
     """The forecast exceeds the budget of every exact strategy; lower e_max or d_max, drop hub roots, or sample."""
 
 
-def predict_census(g: TypedGraph, roots: DataFrame, e_max: int, d_max: int | None = None) -> DataFrame:
-    """n_edges, predicted: exact for one and two edges, then by the mean growth that an open node's degree allows."""
+def sampled_branches(g: TypedGraph, roots: DataFrame, sample: int, seed: int = 1) -> tuple[DataFrame, int]:
+    """(root, branch) of at most `sample` first edges of the roots, least by a draw, and how many there are in all. Branches are places among a root's neighbours by id."""
+    deg = roots.select(F.col("nid").alias("root")).distinct().join(degrees(g).select(F.col("nid").alias("root"), "degree"), "root").where("degree > 0")
+    every = deg.select("root", F.explode(F.sequence(F.lit(0), (F.col("degree") - 1).cast("int"))).alias("branch"))
+    total = deg.agg(F.sum("degree")).first()[0] or 0
+    return written(every.orderBy(draw(seed, "forecast", F.col("root"), F.col("branch")), "root", "branch").limit(sample), "forecast-branches"), int(total)
+
+
+def predict_census(g: TypedGraph, roots: DataFrame, e_max: int, d_max: int | None = None, sample: int = 64, deepest: int = 4, seed: int = 1) -> DataFrame:
+    """n_edges, predicted: exact for one and two edges; up to `deepest` by enumerating a sample of first-edge branches; beyond it each level grows as the last one did."""
+    g = g.stored
     small = census_closed_form(g, roots, min(2, max(1, e_max)), d_max).groupBy("n_edges").agg(F.sum("cnt").cast("double").alias("predicted"))
     counts = {r["n_edges"]: r["predicted"] for r in small.collect()}
-    d = degrees(g) if d_max is None else degrees(g).where(F.col("degree") <= d_max)
-    # an edge leads to a node in proportion to its degree
-    m = d.agg(F.sum(F.col("degree") * (F.col("degree") - 1)).alias("q"), F.sum("degree").alias("s")).first()
-    branching = (m["q"] or 0) / max(1, m["s"] or 1)
-    rows, last = [], counts.get(min(2, e_max), 0.0)
-    ratio = max(counts.get(2, 0.0) / counts[1] if counts.get(1) else 0.0, branching)
-    for n in range(1, e_max + 1):
-        last = counts[n] if n in counts else last * ratio
-        rows.append((n, float(last)))
+    if e_max > 2:
+        chosen, total = sampled_branches(g, roots, sample, seed)
+        n = chosen.count()
+        few = roots.join(chosen.select(F.col("root").alias("nid")).distinct(), "nid", "left_semi")
+        found = census_by_balls(g, few, min(e_max, deepest), d_max, only=chosen).groupBy("n_edges").agg(F.sum("cnt").alias("cnt"))
+        counts |= {r["n_edges"]: r["cnt"] * total / n for r in found.collect() if r["n_edges"] > 2}
+    rows = []
+    for level in range(1, e_max + 1):
+        if level not in counts:
+            before, last = counts.get(level - 2, 0.0), counts.get(level - 1, 0.0)
+            counts[level] = last * last / before if before and level > deepest else 0.0
+        rows.append((level, float(counts[level])))
     return g.edges.sparkSession.createDataFrame(rows or [(0, 0.0)], "n_edges int, predicted double")
 
 
 def choose(g: TypedGraph, roots: DataFrame, spec: CensusSpec) -> str:
     if spec.e_max <= 2 and spec.min_edges == 1 and spec.e_max >= 1:
         return "closed"
-    states = predict_census(g, roots, spec.e_max, spec.d_max).where(F.col("n_edges") < spec.e_max).agg(F.sum("predicted")).first()[0] or 0
+    sizes = {r["n_edges"]: r["predicted"] for r in predict_census(g, roots, spec.e_max, spec.d_max).collect()}
+    states = sum(v for n, v in sizes.items() if n < spec.e_max)
+    # the last level is counted as it is made, so making it is cheaper than grouping until it outgrows its parents by far
+    if sum(sizes.values()) <= min(spec.state_budget, 40 * states):
+        return "levels"
     if states <= spec.state_budget:
         return "grouped"
     if states <= spec.state_budget * 50:
@@ -67,6 +84,7 @@ def choose(g: TypedGraph, roots: DataFrame, spec: CensusSpec) -> str:
 def census(g: TypedGraph, roots: DataFrame, spec: CensusSpec | None = None, **options) -> DataFrame:
     """root, code, n_edges, cnt. Every strategy gives the same table."""
     spec = spec or CensusSpec(**options)
+    g = g.stored
     args = (g, roots, spec.e_max, spec.d_max, spec.mask_root)
     if spec.key == "exact":
         return census_exact(*args)

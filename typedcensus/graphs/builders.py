@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.draws import draw
 from ..sources.tables import load_table
-from .model import TypedGraph, node_id
+from .model import SLICE, TypedGraph, node_id
 
 
 def _pairs(rows: DataFrame, u, v) -> DataFrame:
@@ -39,6 +39,18 @@ def supply_slice(spark: SparkSession, sf_dir: str, segment: str = "BUILDING", ye
     return TypedGraph.from_pairs(_union(_pairs(rows, s, p), _pairs(rows, p, o)), ["O", "P", "S"])
 
 
+def supply_slices(spark: SparkSession, sf_dir: str, venues: list[str], years: list[int]) -> tuple[TypedGraph, DataFrame]:
+    """The graphs of all segments and years as one graph of separate parts, and the slices: slice, venue, year. One plan, whatever the number of slices."""
+    slices = spark.createDataFrame([(1 + i * len(years) + j, v, y) for i, v in enumerate(venues) for j, y in enumerate(years)], "slice long, venue string, year int")
+    orders = load_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", F.year("o_orderdate").alias("year"))
+    customers = load_table(spark, sf_dir, "customer").select("c_custkey", F.col("c_mktsegment").alias("venue"))
+    of = orders.join(customers, F.col("o_custkey") == F.col("c_custkey")).join(F.broadcast(slices), ["venue", "year"]).select("o_orderkey", "slice")
+    lines = load_table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey")
+    rows = lines.join(of, F.col("l_orderkey") == F.col("o_orderkey"))
+    s, p, o = (node_id(letter, key) + F.col("slice") * F.lit(SLICE) for letter, key in (("S", "l_suppkey"), ("P", "l_partkey"), ("O", "l_orderkey")))
+    return TypedGraph.from_pairs(_union(_pairs(rows, s, p), _pairs(rows, p, o)), ["O", "P", "S"]), slices
+
+
 def successions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(earlier, later) consecutive orders of a customer, by date and key."""
     orders = load_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
@@ -109,7 +121,7 @@ def geo(spark: SparkSession, sf_dir: str) -> TypedGraph:
 
 
 def lexicon(spark: SparkSession, sf_dir: str, most: int = 50) -> TypedGraph:
-    """Documents and their lower-cased words of document frequency 2 to `most`, and the documents' source and language."""
+    """Documents and their lower-cased words of document frequency 2 to `most`, and the documents' source and language. The bound is the graph's definition: words in more documents are no nodes."""
     docs = load_table(spark, sf_dir, "documents")
     words = docs.select("doc_id", F.explode(F.array_distinct(F.split(F.lower("text"), r"[^\p{L}\p{N}]+"))).alias("word")).where("word <> ''")
     frequent = words.groupBy("word").count().where(F.col("count").between(2, most)).select("word")

@@ -13,6 +13,8 @@ from ..session import written
 #: Node ids are type code * 10**12 + key; a letter names the type.
 TYPE_CODES = {"R": 1, "N": 2, "C": 3, "S": 4, "P": 5, "O": 6, "D": 7, "K": 8, "U": 9, "E": 10, "T": 11, "H": 12, "W": 13, "X": 14, "G": 15}
 SPAN = 10**12
+#: Graphs of many slices are one graph: a slice's number times this is added to its node ids.
+SLICE = 100 * SPAN
 UNLABELED = "unlabeled"
 
 
@@ -22,7 +24,7 @@ def node_id(letter: str, key: Column | str) -> Column:
 
 def label_of(nid: Column) -> Column:
     """The letter of a node id's type."""
-    code = F.floor(nid / SPAN).cast("int")
+    code = F.floor((nid % SLICE) / SPAN).cast("int")
     return F.element_at(F.create_map(*[F.lit(x) for pair in ((v, k) for k, v in TYPE_CODES.items()) for x in pair]), code)
 
 
