@@ -49,13 +49,20 @@ about AS (SELECT n.nid, label, CAST(list_position({places}, label) AS INTEGER) A
 label_degrees AS (SELECT src AS nid, lab AS dst_lab, CAST(count(*) AS BIGINT) AS cnt FROM arcs JOIN about ON dst = about.nid GROUP BY 1, 2)"""
 
 
-def census(name: str, roots: str, e_max: int, d_max: str | None = None, mask: bool = False, hide: str | None = None, select: str = "SELECT root, code, n_edges, cnt FROM census", min_edges: int = 1) -> str:
-    """The census by growing and merging whole edge sets in a recursive statement; roots is a SELECT of nid."""
+def census(name: str, roots: str, e_max: int, d_max: str | None = None, mask: bool = False, hide: str | None = None, select: str = "SELECT root, code, n_edges, cnt FROM census", min_edges: int = 1, branches: str | None = None, directed: bool = False) -> str:
+    """The census by growing and merging whole edge sets in a recursive statement; roots is a SELECT of nid.
+
+    branches is a condition on root and branch, the place of a set's least root edge among the root's neighbours by id;
+    directed splits counts by the direction that the raw pairs have.
+    """
     k = len(ORDERS[name]) + bool(hide) + mask
+    width = 2 * k if directed else k
+    kept = f"WHERE sid IN (SELECT sid FROM (SELECT sid, e.root, min(branch) AS branch FROM ends e JOIN spokes s ON e.root = s.root AND ((e.u = s.root AND e.v = s.far) OR (e.v = s.root AND e.u = s.far)) GROUP BY sid, e.root) WHERE {branches})" if branches else ""
+    turn = f" + CASE WHEN EXISTS (SELECT 1 FROM (SELECT DISTINCT u, v FROM raw) w WHERE w.u = own AND w.v = other) THEN 0 ELSE {k} END" if directed else ""
     is_open = f"(stem = root OR stem IN (SELECT nid FROM about WHERE degree <= {d_max}))" if d_max is not None else "TRUE"
-    counts = ", ".join(f"count(*) FILTER (WHERE far = {i}) AS t{i}" for i in range(1, k + 1))
-    order = ", ".join(["lab DESC", *(f"t{i} DESC" for i in range(1, k + 1))])
-    text = "lab || ':' || " + " || ',' || ".join(f"t{i}" for i in range(1, k + 1))
+    counts = ", ".join(f"count(*) FILTER (WHERE far = {i}) AS t{i}" for i in range(1, width + 1))
+    order = ", ".join(["lab DESC", *(f"t{i} DESC" for i in range(1, width + 1))])
+    text = "lab || ':' || " + " || ',' || ".join(f"t{i}" for i in range(1, width + 1))
     masked = f"CASE WHEN {{0}} = root THEN {k} ELSE {{1}} END" if mask else "{1}"
     return f"""WITH RECURSIVE {graph(name, hide)},
 numbered AS (SELECT u, v, row_number() OVER (ORDER BY u, v) AS eid FROM edges),
@@ -68,12 +75,13 @@ grown AS (
   WHERE NOT list_contains(picked, eid) AND {is_open}
 ),
 sets AS (SELECT row_number() OVER () AS sid, root, picked FROM grown WHERE len(picked) >= {min_edges}),
+spokes AS (SELECT src AS root, dst AS far, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS branch FROM arcs),
 ends AS (SELECT sid, root, len(picked) AS n_edges, e.u, e.v FROM (SELECT sid, root, picked, unnest(picked) AS eid FROM sets) s JOIN numbered e USING (eid)),
 touches AS (
-  SELECT sid, root, n_edges, u AS own, v AS other FROM ends UNION ALL SELECT sid, root, n_edges, v, u FROM ends
+  SELECT sid, root, n_edges, u AS own, v AS other FROM ends {kept} UNION ALL SELECT sid, root, n_edges, v, u FROM ends {kept}
 ),
 places AS (
-  SELECT sid, root, n_edges, own, {masked.format('own', 'a.lab')} AS lab, {masked.format('other', 'b.lab')} AS far
+  SELECT sid, root, n_edges, own, {masked.format('own', 'a.lab')} AS lab, {masked.format('other', 'b.lab')}{turn} AS far
   FROM touches JOIN about a ON own = a.nid JOIN about b ON other = b.nid
 ),
 sequences AS (SELECT sid, root, n_edges, own, lab, {counts} FROM places GROUP BY sid, root, n_edges, own, lab),

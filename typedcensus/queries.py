@@ -4,19 +4,24 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.ml.functions import vector_to_array
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .census import hashing
 from .census.api import census, census_sampled, global_shapes, predict_census
+from .census.balls import census_by_balls, census_directed, census_edge_typed
 from .census.canonical import census_ambiguity, census_exact, code_collisions
 from .census.encode import explain
-from .census.features import codebook, long_features
+from .census.features import assemble, codebook, combine, long_features
 from .functions.draws import draw, draw_sql
+from .functions.sql import create_views, recursive_reach, register
 from .graphs import builders, stats
-from .graphs.model import SPAN
+from .graphs.model import SPAN, canonical_edges
+from .measure.scores import stability, work_percentiles
 from .oracle import sql
-from .sources.tables import load_table
+from .session import shared_path
+from .sources.tables import load_table, read_edge_list
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -73,10 +78,20 @@ def _connectivity(s, d):
     return stats.label_connectivity(builders.star(s, d))
 
 
-@query("label_loops", f"WITH {sql.graph('supply')}, c AS ({_CONNECTED}) SELECT label_a AS label, n_edges, CAST(4 AS INTEGER) AS safe_edges FROM c WHERE label_a = label_b")
+def _loop_sql(graph: str) -> str:
+    return f"SELECT * FROM (WITH {sql.graph(graph)}, c AS ({_CONNECTED}) SELECT '{graph}' AS graph, CAST(coalesce(sum(n_edges) FILTER (WHERE label_a = label_b), 0) AS BIGINT) AS loop_edges, CAST(CASE WHEN count(*) FILTER (WHERE label_a = label_b) > 0 THEN 4 ELSE 5 END AS INTEGER) AS safe_edges FROM c)"
+
+
+@query("label_loops", " UNION ALL ".join(map(_loop_sql, ("supply", "cooccur", "star"))))
 def _loops(s, d):
-    g = builders.supply(s, d)
-    return stats.label_connectivity(g).where("label_a = label_b").select(F.col("label_a").alias("label"), "n_edges", F.lit(4).alias("safe_edges"))
+    """Edges between equal labels, and the number of edges up to which codes are unique, of the three networks."""
+    out = None
+    for name in ("supply", "cooccur", "star"):
+        g = builders.BUILDERS[name](s, d).stored
+        loops = stats.label_connectivity(g).agg(F.coalesce(F.sum(F.when(F.col("label_a") == F.col("label_b"), F.col("n_edges"))), F.lit(0).cast("bigint")).alias("loop_edges"))
+        row = loops.select(F.lit(name).alias("graph"), "loop_edges", F.lit(stats.safe_edge_bound(g)).alias("safe_edges"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query("degree_cutoffs", f"WITH {sql.graph('star')}, p(pct) AS (VALUES (90.0), (92.0), (94.0), (96.0), (98.0), (100.0)) SELECT CAST(pct AS DOUBLE) AS pct, CASE WHEN pct < 100 THEN (SELECT min(degree) FROM (SELECT degree, sum(count(*)) OVER (ORDER BY degree) AS below, sum(count(*)) OVER () AS total FROM about GROUP BY degree) WHERE below * 100 >= pct * total) END AS d_max FROM p")
@@ -214,30 +229,65 @@ def _explain(s, d):
     return explain(_slice_census(s, d, 3, d_max=7).select("code").distinct())
 
 
-@query("predict_census_e3", sql.census("supply_slice", _S, 2, select="SELECT n_edges, CAST(sum(cnt) AS DOUBLE) AS predicted FROM census GROUP BY n_edges"))
+_FORECAST = f"(root, branch) IN (SELECT src, branch FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS branch FROM arcs WHERE src IN ({_S})) ORDER BY {draw_sql('1', chr(39) + 'forecast' + chr(39), 'src', 'branch')}, src, branch LIMIT 64)"
+_SCALE = f"(SELECT count(*) FROM arcs WHERE src IN ({_S})) * 1.0 / least(64, (SELECT count(*) FROM arcs WHERE src IN ({_S})))"
+
+
+@query(
+    "predict_census_e3",
+    "SELECT * FROM (" + sql.census("supply_slice", _S, 2, select="SELECT n_edges, CAST(sum(cnt) AS DOUBLE) AS predicted FROM census GROUP BY n_edges") + ") UNION ALL SELECT * FROM (" + sql.census("supply_slice", _S, 3, branches=_FORECAST, select=f"SELECT n_edges, round(sum(cnt) * {_SCALE}, 3) AS predicted FROM census WHERE n_edges = 3 GROUP BY n_edges") + ")",
+)
 def _predict(s, d):
     g = builders.supply_slice(s, d)
-    return predict_census(g, g.nodes.where("label = 'S'"), 2)
+    return predict_census(g, g.nodes.where("label = 'S'"), 3).withColumn("predicted", F.round("predicted", 3))
 
 
-@query("census_exact_e3")
+@query("census_exact_e3", sql.census("supply_slice", _S, 3, "7", select="SELECT root, code, n_edges, CAST(1 AS BIGINT) AS n_classes, cnt FROM census"))
 def _exact(s, d):
+    """By isomorphism class: within the safe number of edges every code is one class."""
     g = builders.supply_slice(s, d)
-    return census_exact(g, g.nodes.where("label = 'S'"), 3, 7)
+    found = census_exact(g, g.nodes.where("label = 'S'"), 3, 7)
+    return found.groupBy("root", "code", "n_edges").agg(F.count_distinct("form").alias("n_classes"), F.sum("cnt").alias("cnt"))
 
 
-@query("census_ambiguity_e3")
+@query("census_ambiguity_e3", sql.census("supply_slice", _S, 3, "7", select="SELECT count(DISTINCT code) AS n_codes, CAST(0 AS BIGINT) AS n_ambiguous, CAST(sum(cnt) AS BIGINT) AS mass, CAST(0 AS BIGINT) AS ambiguous_mass FROM census"))
 def _ambiguity(s, d):
     g = builders.supply_slice(s, d)
     return census_ambiguity(g, g.nodes.where("label = 'S'"), 3, 7)
 
 
-@query("census_sampled_e3")
+@query("census_sampled_e3", sql.census("supply_slice", _S, 3, "7", branches=f"{draw_sql('1', 'root', 'branch')} < {1 << 31}", select="SELECT root, code, n_edges, cnt / 0.5 AS cnt FROM census"))
 def _census_sampled(s, d):
     g = builders.supply_slice(s, d)
     return census_sampled(g, g.nodes.where("label = 'S'"), 3, 0.5, 7)
 
 
+@query("census_directed_e3", sql.census("supply_slice", _S, 3, "7", directed=True))
+def _directed(s, d):
+    """Counts split by direction: suppliers to parts to orders."""
+    g = builders.supply_slice(s, d).stored
+    # ids of suppliers are below those of parts, and these below those of orders
+    return census_directed(g, g.nodes.where("label = 'S'"), g.edges.select(F.col("u").alias("from"), F.col("v").alias("to")), 3, 7)
+
+
+def _typed_sql() -> str:
+    return sql.census("supply_slice", _S, 2, "7", select="SELECT count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census")
+
+
+@query("census_edge_typed_e2", _typed_sql())
+def _edge_typed(s, d):
+    """With a type for each pair of labels nothing splits on this graph: as many codes and sets as without."""
+    g = builders.supply_slice(s, d).stored
+    typed = g.edges.select("u", "v", F.when(F.floor(F.col("u") / SPAN) == 4, 1).otherwise(2).alias("type"))
+    found = census_edge_typed(g, g.nodes.where("label = 'S'"), typed, 2, 2, 7)
+    return found.agg(F.count_distinct("code").alias("n_codes"), F.sum("cnt").alias("total"))
+
+
+@query("directed_edges", "SELECT a AS u, b AS v, count(*) AS weight FROM (SELECT o_orderkey AS a, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS b FROM orders) WHERE b IS NOT NULL AND a <> b GROUP BY 1, 2")
+def _directed_edges(s, d):
+    return canonical_edges(builders.successions(s, d).toDF("u", "v"), directed=True)
+
+
 _GOLDEN = {(1, True): [(1, 1, 0), (1, 1, 0), (3, 3, 0), (5, 5, 0), (10, 12, 2)], (2, True): [(3, 3, 0), (6, 6, 0), (22, 22, 0), (72, 72, 0), (268, 292, 24)], (2, False): [(1, 1, 0), (2, 2, 0), (3, 3, 0), (7, 7, 0), (12, 12, 0)], (3, False): [(3, 3, 0), (9, 9, 0), (25, 25, 0), (93, 93, 0), (342, 342, 0)]}
 
 
@@ -273,4 +323,174 @@ def _multi(s, d):
     return sp.join(by_part, "dst").groupBy(F.col("src").alias("root")).agg(F.sum("others").alias("wedges")).where("wedges > 0")
 
 
+@query("features_log1p", sql.census("supply_slice", _S, 2, select="SELECT root, code, round(ln(1 + cnt), 6) AS value FROM census"))
+def _log_features(s, d):
+    found = _slice_census(s, d)
+    book = codebook(found)
+    return long_features(found, book, "log1p").join(book, "fid").select("root", "code", F.round("value", 6).alias("value"))
+
+
+@query("features_share", sql.census("supply_slice", _S, 2, select="SELECT root, code, round(cnt / sum(cnt) OVER (PARTITION BY root), 6) AS value FROM census"))
+def _share_features(s, d):
+    found = _slice_census(s, d)
+    book = codebook(found)
+    return long_features(found, book, "l1").join(book, "fid").select("root", "code", F.round("value", 6).alias("value"))
+
+
+@query("feature_vectors", sql.census("supply_slice", _S, 2, select="SELECT root, CAST((SELECT count(DISTINCT code) FROM census) AS INTEGER) AS size, count(*) AS filled, CAST(sum(cnt) AS DOUBLE) AS total FROM census GROUP BY root"))
+def _vectors(s, d):
+    g = builders.supply_slice(s, d)
+    found = _slice_census(s, d)
+    cells = assemble(found, codebook(found), g.nodes.where("label = 'S'")).select("root", vector_to_array("vec").alias("x"))
+    return cells.select("root", F.size("x").alias("size"), F.size(F.filter("x", lambda v: v != 0)).cast("bigint").alias("filled"), F.aggregate("x", F.lit(0.0), lambda a, v: a + v).alias("total"))
+
+
+@query("features_combined", sql.census("supply_slice", _S, 2, select="SELECT root, 'a:' || code AS name, CAST(cnt AS DOUBLE) AS value FROM census UNION ALL SELECT nid, 'b:degree', CAST(degree AS DOUBLE) FROM about WHERE label = 'S'"))
+def _combined(s, d):
+    g = builders.supply_slice(s, d)
+    census_rows = _slice_census(s, d).select("root", F.col("code").alias("name"), F.col("cnt").cast("double").alias("value"))
+    degree_rows = stats.degrees(g).where("label = 'S'").select(F.col("nid").alias("root"), F.lit("degree").alias("name"), F.col("degree").cast("double").alias("value"))
+    return combine(census_rows, degree_rows, ["root"])
+
+
+def _cutoff_work_sql(graph: str) -> str:
+    roots = _sampled(250).replace("SELECT nid, label FROM", "SELECT nid FROM", 1)
+    by_degree = "SELECT degree, sum(count(*)) OVER (ORDER BY degree) AS below, sum(count(*)) OVER () AS total FROM about GROUP BY degree"
+    parts = []
+    for pct in (90, 94, 98, 100):
+        cut = f"(SELECT min(degree) FROM ({by_degree}) WHERE below * 100 >= {pct} * total)" if pct < 100 else None
+        parts.append("SELECT * FROM (" + sql.census(graph, roots, 2, cut, select=f"SELECT CAST({pct} AS DOUBLE) AS pct, CAST(sum(cnt) AS BIGINT) AS work, count(DISTINCT code) AS n_codes FROM census") + ")")
+    return " UNION ALL ".join(parts)
+
+
+def _cutoff_work(graph: str) -> None:
+    def run(s, d):
+        """Sets of up to two edges around 250 roots of each label, under each degree cut-off."""
+        g = builders.BUILDERS[graph](s, d).stored
+        roots = stats.sample_roots(g.nodes)
+        out = None
+        for pct in (90, 94, 98, 100):
+            found = census(g, roots, e_max=2, d_max=stats.degree_cutoff(g, pct))
+            row = found.agg(F.sum("cnt").alias("work"), F.count_distinct("code").alias("n_codes")).select(F.lit(float(pct)).alias("pct"), "work", "n_codes")
+            out = row if out is None else out.unionByName(row)
+        return out
+
+    query(f"cutoff_work_{graph}", _cutoff_work_sql(graph))(run)
+
+
+for _graph in ("supply", "cooccur", "star"):
+    _cutoff_work(_graph)
+
+
+@query("cutoff_stability", "SELECT 'supply' AS graph, min(work) AS low, max(work) AS high, max(work) - min(work) AS spread FROM (" + _cutoff_work_sql("supply") + ")")
+def _stability(s, d):
+    return stability(QUERIES["cutoff_work_supply"](s, d).withColumn("graph", F.lit("supply")), "graph", "work")
+
+
+@query("emax_sweep", sql.census("supply_slice", _S, 3, select="SELECT n_edges, CAST(sum(cnt) AS BIGINT) AS work, count(DISTINCT code) AS n_codes FROM census GROUP BY n_edges"))
+def _emax(s, d):
+    """Work and codes by number of edges."""
+    return _slice_census(s, d, 3).groupBy("n_edges").agg(F.sum("cnt").alias("work"), F.count_distinct("code").alias("n_codes"))
+
+
+@query("level_volume", sql.census("supply_slice", _S, 3, "7", select="SELECT n_edges, CAST(sum(cnt) AS BIGINT) AS states, CAST(sum(cnt) * (44 + 45 * (n_edges + 1) + 16 * n_edges) AS BIGINT) AS bytes FROM census GROUP BY n_edges"))
+def _volume(s, d):
+    """States of each level and about how many bytes they hold: a fixed head, 45 bytes a member, 16 an edge."""
+    n = F.col("n_edges")
+    return _slice_census(s, d, 3, d_max=7).groupBy("n_edges").agg(F.sum("cnt").alias("states")).select("n_edges", "states", (F.col("states") * (44 + 45 * (n + 1) + 16 * n)).cast("bigint").alias("bytes"))
+
+
+@query("mask_bias", "SELECT * FROM (" + sql.census("supply", _sampled(250).replace("SELECT nid, label FROM", "SELECT nid FROM", 1), 2, "40", select="SELECT FALSE AS masked, count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census") + ") UNION ALL SELECT * FROM (" + sql.census("supply", _sampled(250).replace("SELECT nid, label FROM", "SELECT nid FROM", 1), 2, "40", mask=True, select="SELECT TRUE AS masked, count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census") + ")")
+def _mask_bias(s, d):
+    """The root's own label tells codes apart that the mask makes one: fewer codes, as many sets."""
+    g = builders.supply(s, d).stored
+    roots = stats.sample_roots(g.nodes)
+    out = None
+    for masked in (False, True):
+        row = census(g, roots, e_max=2, d_max=40, mask_root=masked).agg(F.count_distinct("code").alias("n_codes"), F.sum("cnt").alias("total")).select(F.lit(masked).alias("masked"), "n_codes", "total")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("strategy_ablation", " UNION ALL ".join(f"SELECT * FROM ({sql.census('supply_slice', _S, 3, '7', select='SELECT ' + chr(39) + x + chr(39) + ' AS strategy, count(*) AS n_rows, CAST(sum(cnt) AS BIGINT) AS total FROM census')})" for x in ("levels", "grouped", "balls")))
+def _ablation(s, d):
+    """Every strategy gives the same table."""
+    g = builders.supply_slice(s, d).stored
+    out = None
+    for strategy in ("levels", "grouped", "balls"):
+        row = census(g, g.nodes.where("label = 'S'"), e_max=3, d_max=7, strategy=strategy).agg(F.count(F.lit(1)).alias("n_rows"), F.sum("cnt").alias("total")).select(F.lit(strategy).alias("strategy"), "n_rows", "total")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("census_seconds")
+def _seconds(s, d):
+    """Mean, quantiles and greatest of the seconds that roots take, by branches timed in their tasks."""
+    g = builders.supply_slice(s, d)
+    timed = census_by_balls(g, g.nodes.where("label = 'S'"), 3, 7, timed=True).groupBy("root").agg(F.sum("seconds").alias("seconds"))
+    return work_percentiles(timed, "seconds")
+
+
+@query("root_scaling", sql.census("supply_slice", _S, 3, "7", select="SELECT CAST(p.pct AS INTEGER) AS pct, count(DISTINCT root) AS roots, CAST(sum(cnt) AS BIGINT) AS work FROM census, (VALUES (25), (50), (100)) p(pct) WHERE " + draw_sql("1", "'share'", "root") + f" < p.pct * {(1 << 32) // 100} GROUP BY 1"))
+def _scaling(s, d):
+    """Work by share of the roots: it grows in proportion."""
+    g = builders.supply_slice(s, d).stored
+    out = None
+    for pct in (25, 50, 100):
+        roots = g.nodes.where("label = 'S'").where(draw(1, "share", F.col("nid")) < F.lit(pct * ((1 << 32) // 100)))
+        row = census(g, roots, e_max=3, d_max=7).agg(F.count_distinct("root").alias("roots"), F.sum("cnt").alias("work")).select(F.lit(pct).alias("pct"), "roots", "work")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _codes_sql(year: int) -> str:
+    graph = sql.census("supply_slice", _S, 3, "7", select="SELECT DISTINCT code FROM census")
+    return f"SELECT code FROM ({graph.replace('= 1999', f'= {year}')})"
+
+
+def _year_codes(s, d, year):
+    g = builders.supply_slice(s, d, year=year)
+    return census(g, g.nodes.where("label = 'S'"), e_max=3, d_max=7).select("code").distinct()
+
+
+@query("codes_of_both_years", f"{_codes_sql(1999)} INTERSECT {_codes_sql(1998)}")
+def _both_years(s, d):
+    return _year_codes(s, d, 1999).intersect(_year_codes(s, d, 1998))
+
+
+@query("codes_of_one_year", f"SELECT '1999' AS year, code FROM ({_codes_sql(1999)} EXCEPT {_codes_sql(1998)}) UNION ALL SELECT '1998', code FROM ({_codes_sql(1998)} EXCEPT {_codes_sql(1999)})")
+def _one_year(s, d):
+    a, b = _year_codes(s, d, 1999), _year_codes(s, d, 1998)
+    return a.exceptAll(b).select(F.lit("1999").alias("year"), "code").unionByName(b.exceptAll(a).select(F.lit("1998").alias("year"), "code"))
+
+
+@query("explain_code_sql", sql.census("supply_slice", _S, 2, select="SELECT code, CAST(string_split(n, ':')[1] AS INTEGER) AS lab, string_split(n, ':')[2] AS counts, CAST(list_sum(list_transform(string_split(string_split(n, ':')[2], ','), lambda c: CAST(c AS INTEGER))) AS INTEGER) AS degree FROM (SELECT code, unnest(string_split(code, '|')) AS n FROM (SELECT DISTINCT code FROM census))"))
+def _explain_sql(s, d):
+    """The table function of the SQL surface."""
+    register(s)
+    _slice_census(s, d).select("code").distinct().createOrReplaceTempView("codes_to_explain")
+    return s.sql("SELECT code, lab, counts, degree FROM codes_to_explain, LATERAL explain_code(code)")
+
+
+@query("code_functions_sql", sql.census("supply_slice", _S, 2, select="SELECT DISTINCT code, CAST(len(string_split(code, '|')) AS INTEGER) AS n_nodes, n_edges FROM census"))
+def _functions_sql(s, d):
+    register(s)
+    _slice_census(s, d).select("code").distinct().createOrReplaceTempView("codes_to_count")
+    return s.sql("SELECT code, code_nodes(code) AS n_nodes, code_edges(code) AS n_edges FROM codes_to_count")
+
+
+@query("recursive_reach_sql", f"WITH RECURSIVE {sql.graph('geo')}, r(nid, hop) AS (SELECT 1000000000001, 0 UNION SELECT dst, hop + 1 FROM r JOIN arcs ON src = nid WHERE hop < 3) SELECT nid, min(hop) AS hop FROM r GROUP BY nid")
+def _reach_sql(s, d):
+    create_views(builders.geo(s, d).stored, "geo")
+    return recursive_reach(s, "geo", 1000000000001, 3)
+
+
+@query("edge_list_round_trip", f"WITH {sql.graph('geo')} SELECT u, v, weight FROM edges")
+def _edge_list(s, d):
+    """Edges written as a CSV list and read again."""
+    path = shared_path(s, "edge-list")
+    builders.geo(s, d).edges.select("u", "v", "weight").write.option("header", True).csv(path)
+    return read_edge_list(s, path)[0]
+
+
 from . import queries_rank  # noqa: E402,F401  the other half registers itself
