@@ -354,13 +354,11 @@ def _combined(s, d):
 
 
 def _cutoff_work_sql(graph: str) -> str:
-    roots = _sampled(250).replace("SELECT nid, label FROM", "SELECT nid FROM", 1)
+    """By degrees alone: a root's edges, its pairs of edges, and each open neighbour's other edges."""
     by_degree = "SELECT degree, sum(count(*)) OVER (ORDER BY degree) AS below, sum(count(*)) OVER () AS total FROM about GROUP BY degree"
-    parts = []
-    for pct in (90, 94, 98, 100):
-        cut = f"(SELECT min(degree) FROM ({by_degree}) WHERE below * 100 >= {pct} * total)" if pct < 100 else None
-        parts.append("SELECT * FROM (" + sql.census(graph, roots, 2, cut, select=f"SELECT CAST({pct} AS DOUBLE) AS pct, CAST(sum(cnt) AS BIGINT) AS work, count(DISTINCT code) AS n_codes FROM census") + ")")
-    return " UNION ALL ".join(parts)
+    cuts = f"SELECT pct, CASE WHEN pct < 100 THEN (SELECT min(degree) FROM ({by_degree}) WHERE below * 100 >= pct * total) END AS d_max FROM (VALUES (90), (94), (98), (100)) p(pct)"
+    near = "SELECT pct, root, sum(CASE WHEN d_max IS NULL OR a.degree <= d_max THEN a.degree - 1 ELSE 0 END) AS far FROM cuts, roots JOIN arcs ON src = root JOIN about a ON a.nid = dst GROUP BY 1, 2"
+    return f"WITH {sql.graph(graph)}, roots AS (SELECT nid AS root FROM ({_sampled(250)})), cuts AS ({cuts}), near AS ({near}) SELECT CAST(pct AS DOUBLE) AS pct, CAST(sum(degree + degree * (degree - 1) // 2 + far) AS BIGINT) AS work FROM near JOIN about ON nid = root GROUP BY 1"
 
 
 def _cutoff_work(graph: str) -> None:
@@ -371,7 +369,7 @@ def _cutoff_work(graph: str) -> None:
         out = None
         for pct in (90, 94, 98, 100):
             found = census(g, roots, e_max=2, d_max=stats.degree_cutoff(g, pct))
-            row = found.agg(F.sum("cnt").alias("work"), F.count_distinct("code").alias("n_codes")).select(F.lit(float(pct)).alias("pct"), "work", "n_codes")
+            row = found.agg(F.sum("cnt").alias("work")).select(F.lit(float(pct)).alias("pct"), "work")
             out = row if out is None else out.unionByName(row)
         return out
 
@@ -400,11 +398,11 @@ def _volume(s, d):
     return _slice_census(s, d, 3, d_max=7).groupBy("n_edges").agg(F.sum("cnt").alias("states")).select("n_edges", "states", (F.col("states") * (44 + 45 * (n + 1) + 16 * n)).cast("bigint").alias("bytes"))
 
 
-@query("mask_bias", "SELECT * FROM (" + sql.census("supply", _sampled(250).replace("SELECT nid, label FROM", "SELECT nid FROM", 1), 2, "40", select="SELECT FALSE AS masked, count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census") + ") UNION ALL SELECT * FROM (" + sql.census("supply", _sampled(250).replace("SELECT nid, label FROM", "SELECT nid FROM", 1), 2, "40", mask=True, select="SELECT TRUE AS masked, count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census") + ")")
+@query("mask_bias", "SELECT * FROM (" + sql.census("supply", _sampled(40).replace("SELECT nid, label FROM", "SELECT nid FROM", 1), 2, "40", select="SELECT FALSE AS masked, count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census") + ") UNION ALL SELECT * FROM (" + sql.census("supply", _sampled(40).replace("SELECT nid, label FROM", "SELECT nid FROM", 1), 2, "40", mask=True, select="SELECT TRUE AS masked, count(DISTINCT code) AS n_codes, CAST(sum(cnt) AS BIGINT) AS total FROM census") + ")")
 def _mask_bias(s, d):
     """The root's own label tells codes apart that the mask makes one: fewer codes, as many sets."""
     g = builders.supply(s, d).stored
-    roots = stats.sample_roots(g.nodes)
+    roots = stats.sample_roots(g.nodes, 40)
     out = None
     for masked in (False, True):
         row = census(g, roots, e_max=2, d_max=40, mask_root=masked).agg(F.count_distinct("code").alias("n_codes"), F.sum("cnt").alias("total")).select(F.lit(masked).alias("masked"), "n_codes", "total")
@@ -431,7 +429,7 @@ def _seconds(s, d):
     return work_percentiles(timed, "seconds")
 
 
-@query("root_scaling", sql.census("supply_slice", _S, 3, "7", select="SELECT CAST(p.pct AS INTEGER) AS pct, count(DISTINCT root) AS roots, CAST(sum(cnt) AS BIGINT) AS work FROM census, (VALUES (25), (50), (100)) p(pct) WHERE " + draw_sql("1", "'share'", "root") + f" < p.pct * {(1 << 32) // 100} GROUP BY 1"))
+@query("root_scaling", sql.census("supply_slice", _S, 3, "7", select="SELECT CAST(p.pct AS INTEGER) AS pct, count(DISTINCT root) AS roots, CAST(sum(cnt) AS BIGINT) AS work FROM census, (VALUES (25), (50), (100)) p(pct) WHERE " + draw_sql("1", "'share'", "root") + f" < CAST(p.pct AS BIGINT) * {(1 << 32) // 100} GROUP BY 1"))
 def _scaling(s, d):
     """Work by share of the roots: it grows in proportion."""
     g = builders.supply_slice(s, d).stored

@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .census.encode import explain
 from .embed.walks import biased_walks, proximity_embedding, uniform_walks, walk_embedding
 from .functions.draws import draw, draw_sql
 from .graphs import builders, stats
@@ -19,7 +17,7 @@ from .oracle import sql
 from .queries import query
 from .rank import features as R
 from .rank import pipeline as rank_pipeline
-from .session import written
+from .session import shared_path, written
 from .sources.tables import load_table
 from .streaming import graph_stream
 
@@ -237,9 +235,32 @@ def _visits(s, d):
     return uniform_walks(builders.supply_slice(s, d), 2, 5).select(F.explode("path").alias("nid")).groupBy("nid").agg(F.count(F.lit(1)).alias("visits"))
 
 
-@query("biased_walks")
+# second-order walks: the first of eight uniform proposals that stands, else the least exponential draw among all neighbours
+_WEIGHT = "CASE WHEN last IS NULL THEN 2.0 WHEN dst = last THEN 2.0 WHEN EXISTS (SELECT 1 FROM arcs l WHERE l.src = last AND l.dst = x.dst) THEN 1.0 ELSE 0.5 END"
+
+
+def _second_order(i: int) -> str:
+    tries = 8 if i > 1 else 1
+    here = f"h{i} AS (SELECT start, walk_no, path, path[-1] AS stand, CASE WHEN len(path) > 1 THEN path[-2] END AS last FROM s{i - 1})"
+    proposed = f"p{i} AS (SELECT start, walk_no, path, last, attempt, a.dst FROM h{i}, range({tries}) t(attempt), degree d, indexed a WHERE d.nid = stand AND a.src = stand AND a.idx = {draw_sql('1', 'start', 'walk_no', str(i), 'attempt')} % d.degree)"
+    stood = f"q{i} AS (SELECT start, walk_no, min_by(dst, attempt) AS stood FROM p{i} x WHERE {draw_sql('1', chr(39) + 'accept' + chr(39), 'start', 'walk_no', str(i), 'attempt')} < 4294967296 * {_WEIGHT} / 2.0 GROUP BY 1, 2)"
+    late = f"-ln(({draw_sql('1', chr(39) + 'exact' + chr(39), 'start', 'walk_no', str(i), 'dst')} + 1) / 4294967297.0) / ({_WEIGHT})"
+    exact = f"e{i} AS (SELECT start, walk_no, min_by(dst, late) AS chosen FROM (SELECT start, walk_no, dst, {late} AS late FROM (SELECT start, walk_no, last, a.dst FROM h{i} JOIN arcs a ON a.src = stand) x) GROUP BY 1, 2)"
+    return f"{here}, {proposed}, {stood}, {exact}, s{i} AS (SELECT h.start, h.walk_no, list_append(path, coalesce(stood, chosen)) AS path FROM h{i} h LEFT JOIN q{i} q ON h.start = q.start AND h.walk_no = q.walk_no JOIN e{i} e ON h.start = e.start AND h.walk_no = e.walk_no)"
+
+
+@query("biased_walks", f"WITH {sql.graph('supply_slice')}, indexed AS (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS idx FROM arcs), s0 AS (SELECT nid AS start, CAST(0 AS INTEGER) AS walk_no, [nid] AS path FROM degree), {', '.join(map(_second_order, range(1, 5)))} SELECT start, walk_no, array_to_string(path, ' ') AS path FROM s4")
 def _biased(s, d):
-    return biased_walks(builders.supply_slice(s, d), 1, 5, p=0.5, q=2.0)
+    return biased_walks(builders.supply_slice(s, d), 1, 5, p=0.5, q=2.0).select("start", "walk_no", F.array_join("path", " ").alias("path"))
+
+
+@query("walks_without_labels", f"{_WALKS} SELECT count(*) AS n_walks, CAST(0 AS BIGINT) AS n_other FROM w4")
+def _invariant(s, d):
+    """Walks, and so all embeddings, are the same when half of the labels are hidden."""
+    g = builders.supply_slice(s, d).stored
+    plain, hidden = (written(uniform_walks(x, 2, 5), "walks") for x in (g, stats.hide_labels(g, 50)))
+    other = hidden.exceptAll(plain).agg(F.count(F.lit(1)).alias("n_other"))
+    return plain.agg(F.count(F.lit(1)).alias("n_walks")).crossJoin(other)
 
 
 def _embedding(made: DataFrame) -> DataFrame:
@@ -271,11 +292,56 @@ def _rank_embeddings(s, d):
     return rank_pipeline.run(s, d, families=("uniform", "biased", "proximity"))
 
 
+@query("importance")
+def _importance(s, d):
+    """The two best features of each venue by the forest on census features, and what their codes say."""
+    best = rank_pipeline.experiment(s, d, ("census",), ("forest",))[1]
+    code = F.regexp_extract("name", "^code:(.*)_lag[0-9]+$", 1)
+    return explain(best.withColumn("code", code)).select("venue", "place", "name", F.round("importance", 6).alias("importance"), "n_nodes", "is_tree", "node_labels")
+
+
+NETWORKS = ("supply", "cooccur", "star")
+
+
+def _each_network(s, d, **options) -> DataFrame:
+    out = None
+    for name in NETWORKS:
+        rows = label_pipeline.run(builders.BUILDERS[name](s, d), root_cap_pct=95, **options).withColumn("network", F.lit(name))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
 @query("label_models")
 def _labels(s, d):
     return label_pipeline.run(builders.supply_slice(s, d))
 
 
+@query("label_networks")
+def _label_networks(s, d):
+    """Three networks, 250 masked roots a label without the 5 % of largest degree, three edges, by census and embeddings."""
+    found = _each_network(s, d, families=("census", "uniform", "biased", "proximity"), e_max=3, reps=3, dims=32, walks=4, walk_length=20)
+    return scores.confidence_95(found, ["network", "family"], "f1")
+
+
+@query("label_training_curve")
+def _training_curve(s, d):
+    found = _each_network(s, d, e_max=2, train_pcts=(10, 30, 50, 70, 90), reps=5)
+    return scores.confidence_95(found, ["network", "pct"], "f1")
+
+
+@query("label_hidden_curve")
+def _hidden_curve(s, d):
+    found = _each_network(s, d, e_max=2, hide_pcts=(0, 10, 25, 50, 75), reps=3)
+    return scores.confidence_95(found, ["network", "hide_pct"], "f1")
+
+
+@query("label_cutoff_sweep")
+def _cutoff_sweep(s, d):
+    """F1 by degree cut-off on one network, and how far it spreads."""
+    found = label_pipeline.cutoff_sweep(builders.cooccur(s, d), (90, 92, 94, 96, 98, 100), e_max=2, root_cap_pct=95, reps=3)
+    return scores.confidence_95(found, ["cutoff_pct"], "f1")
+
+
 # operators around the methods
 @query("succession_pairs", "SELECT a AS earlier, b AS later FROM (SELECT o_orderkey AS a, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS b FROM orders) WHERE b IS NOT NULL")
 def _succession(s, d):
@@ -316,26 +382,68 @@ def _daily(s, d):
     return got.select(F.col("begin").cast("timestamp_ntz").alias("begin"), "event_type", "n")
 
 
+def _events(s, d) -> DataFrame:
+    return s.readStream.schema(load_table(s, d, "events").schema).parquet(f"{d}/events.parquet*")
+
+
 @query("stream_degrees", f"WITH {sql.graph('event_star')} SELECT nid, degree FROM degree")
 def _stream_degrees(s, d):
     """Degrees summed from the batches of a stream; equal to those of the whole table."""
-    events = s.readStream.schema(load_table(s, d, "events").schema).parquet(f"{d}/events.parquet*")
-    folder = f"{(s.conf.get('spark.checkpoint.dir', None) or 'file://' + tempfile.mkdtemp()).rstrip('/')}/stream-degrees-{uuid.uuid4().hex}"
-    graph_stream.degrees_by_batch(graph_stream.edge_stream(events), folder).start().awaitTermination()
+    folder = shared_path(s, "stream-degrees")
+    graph_stream.degrees_by_batch(graph_stream.edge_stream(_events(s, d)), folder).start().awaitTermination()
     return s.read.parquet(folder).groupBy("nid").agg(F.sum("degree").alias("degree"))
 
 
-@query("bayes_ridge_weights")
+@query("stream_stateful_degrees", f"WITH {sql.graph('event_star')} SELECT src AS nid, count(*) AS degree, count(DISTINCT lab) AS labels FROM arcs JOIN about ON dst = nid GROUP BY 1")
+def _stateful_degrees(s, d):
+    """Degrees kept as state for each node; the last update of a node is its degree."""
+    updates = graph_stream.drain(graph_stream.degree_stream(graph_stream.edge_stream(_events(s, d))), "stream-state", "update")
+    return updates.groupBy("nid").agg(F.max("degree").alias("degree"), F.max("labels").alias("labels"))
+
+
+@query("stream_sliding_counts", "SELECT begin, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS begin FROM events) WHERE begin + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY 1, 2")
+def _sliding(s, d):
+    """Windows of a day that begin every twelve hours, as far as the watermark has closed them."""
+    got = graph_stream.drain(graph_stream.windowed_edges(_events(s, d), "1 day", "12 hours"), "stream-sliding")
+    return got.select(F.col("begin").cast("timestamp_ntz").alias("begin"), "event_type", "n")
+
+
+@query("stream_sessions", "SELECT min(ts) AS begin, max(ts) + INTERVAL 30 MINUTE AS \"end\", user_id, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, session HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
+def _sessions(s, d):
+    """Sessions of a user's events with gaps under half an hour, as far as the watermark has closed them."""
+    got = graph_stream.drain(graph_stream.sessions(_events(s, d)), "stream-sessions")
+    return got.select(F.col("begin").cast("timestamp_ntz").alias("begin"), F.col("end").cast("timestamp_ntz").alias("end"), "user_id", "n")
+
+
+_WIDE = f"WITH {_FRAME}, x AS (SELECT entity, venue, year, max(rel) AS y, coalesce(max(value) FILTER (WHERE name = 'rel_lag1'), 0) AS a, coalesce(max(value) FILTER (WHERE name = 'rel_lag2'), 0) AS b FROM frame GROUP BY 1, 2, 3)"
+
+
+@query("bayes_ridge_weights", f"{_WIDE}, m AS (SELECT count(*) * var_pop(a) + 0.25 AS aa, count(*) * var_pop(b) + 0.25 AS bb, count(*) * covar_pop(a, b) AS ab, count(*) * covar_pop(a, y) AS ay, count(*) * covar_pop(b, y) AS by_, avg(a) AS ma, avg(b) AS mb, avg(y) AS my FROM x), w AS (SELECT (bb * ay - ab * by_) / (aa * bb - ab * ab) AS w1, (aa * by_ - ab * ay) / (aa * bb - ab * ab) AS w2, ma, mb, my FROM m) SELECT round(w1, 5) AS weight_1, round(w2, 5) AS weight_2, round(my - w1 * ma - w2 * mb, 5) AS intercept FROM w")
 def _bayes(s, d):
+    """At precisions of 2 and 0.5 the weights have a closed form."""
+    frame = written(_frame(s, d), "frame")
+    names = s.createDataFrame([("rel_lag1", 1), ("rel_lag2", 2)], "name string, place int")
+    m = bayes_ridge(vectors(frame, names, _KEYS), fixed=(2.0, 0.5))
+    return s.createDataFrame([tuple(round(float(x), 5) for x in (*m.weights, m.intercept))], "weight_1 double, weight_2 double, intercept double")
+
+
+@query("bayes_ridge_evidence")
+def _bayes_evidence(s, d):
     frame = written(_frame(s, d), "frame")
     names = s.createDataFrame([("rel_lag1", 1), ("rel_lag2", 2)], "name string, place int")
     m = bayes_ridge(vectors(frame, names, _KEYS))
-    return s.createDataFrame([(float(w), m.intercept) for w in m.weights], "weight double, intercept double")
+    return s.createDataFrame([(float(m.alpha), float(m.lambda_), float(m.intercept))], "noise_precision double, weight_precision double, intercept double")
+
+
+def _descent(loss: str) -> str:
+    slope = {"squared": "e", "epsilon": "CASE WHEN e > 0.1 THEN 1.0 WHEN e < -0.1 THEN -1.0 ELSE 0.0 END"}[loss]
+    steps = ", ".join(f"{loss}{i + 1} AS (SELECT any_value(w) - {0.1 / (1 + i) ** 0.5!r} * (avg(s * a) + 0.0001 * any_value(w)) AS w, any_value(c) - {0.1 / (1 + i) ** 0.5!r} * avg(s) AS c FROM (SELECT *, {slope} AS s FROM (SELECT a, w, c, w * a + c - y AS e FROM x, {loss}{i})))" for i in range(5))
+    return f"{loss}0 AS (SELECT CAST(0 AS DOUBLE) AS w, CAST(0 AS DOUBLE) AS c), {steps}"
 
 
-@query("gradient_weights")
+@query("gradient_weights", f"{_WIDE}, {_descent('squared')}, {_descent('epsilon')} SELECT 'squared' AS loss, round(w, 6) AS weight FROM squared5 UNION ALL SELECT 'epsilon', round(w, 6) FROM epsilon5")
 def _gradient(s, d):
     frame = written(_frame(s, d), "frame")
     names = s.createDataFrame([("rel_lag1", 1)], "name string, place int")
     rows = written(vectors(frame, names, _KEYS), "vectors")
-    return s.createDataFrame([(loss, float(gradient_regression(rows, loss, 5).weights[0])) for loss in ("squared", "epsilon")], "loss string, weight double")
+    return s.createDataFrame([(loss, round(float(gradient_regression(rows, loss, 5).weights[0]), 6)) for loss in ("squared", "epsilon")], "loss string, weight double")

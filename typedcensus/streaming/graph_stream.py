@@ -9,6 +9,7 @@ from pyspark.sql import types as T
 
 from ..functions.draws import draw
 from ..graphs.model import label_of, node_id
+from ..session import shared_path
 
 
 def event_source(spark: SparkSession, folder: str, files_per_batch: int = 1) -> DataFrame:
@@ -53,12 +54,16 @@ def degree_stream(edges: DataFrame) -> DataFrame:
     return sides.groupBy("nid").applyInPandasWithState(update, "nid long, degree long, labels long", "labs array<string>, counts array<long>", "update", "NoTimeout")
 
 
-def drain(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None):
-    """Run a stream over what is there now into a memory table, and stop."""
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    query = (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
-    query.awaitTermination()
-    return stream.sparkSession.table(name)
+def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
+    """Run a stream over what is there now, and stop; each batch is a folder in the shared one, so nothing is held by the driver."""
+    spark = stream.sparkSession
+    folder = shared_path(spark, name)
+
+    def save(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/batch={number}")
+
+    stream.writeStream.foreachBatch(save).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{folder}/batch=*")
 
 
 def degrees_by_batch(edges: DataFrame, table_path: str):
