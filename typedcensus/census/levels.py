@@ -26,6 +26,8 @@ from .encode import MOST_EDGES, base, code_of, render, unit
 WEIGHT = 420
 #: Shuffle bytes are cut from lineage at every level from this one on.
 WRITE_FROM = 2
+#: Labels fit below this number, so a pair of them is one integer.
+SPREAD = 64
 
 
 def check_options(e_max: int, d_max: int | None) -> None:
@@ -54,7 +56,7 @@ def seeds(g: TypedGraph, roots: DataFrame, mask_root: bool) -> DataFrame:
 def usable_arcs(g: TypedGraph, d_max: int | None) -> DataFrame:
     """Arcs with open: whether their far end may be grown from."""
     is_open = F.lit(True) if d_max is None else F.col("dst_deg") <= d_max
-    return g.arcs.select("src", "dst", "dst_lab", is_open.alias("dst_open"))
+    return g.arcs.select("src", "dst", "src_lab", "dst_lab", is_open.alias("dst_open"))
 
 
 def level_arcs(g: TypedGraph, d_max: int | None, k: int) -> DataFrame:
@@ -136,7 +138,13 @@ def growable(picked: Column, members: Column, root: Column, rounds: int) -> Colu
 
 
 def removable(picked: Column, members: Column, root: Column, keep: Column | None, rounds: int) -> Column:
-    """How many picked edges can be taken away so that the rest still grows from the root and still holds the node `keep`."""
+    """How many picked edges can be taken away so that the rest still grows from the root and still holds the node `keep`.
+
+    In a tree these are the edges to its leaves, but for the root and `keep`; only sets with a cycle need each edge tried.
+    """
+    uses = lambda m: F.size(F.filter(picked, lambda e: (e.u == m.nid) | (e.v == m.nid)))
+    spare = lambda m: (m.nid != root) & (F.lit(True) if keep is None else m.nid != keep)
+    leaves = F.size(F.filter(members, lambda m: spare(m) & (uses(m) == 1)))
 
     def still(e: Column) -> Column:
         rest = F.filter(picked, lambda x: x != e)
@@ -147,16 +155,23 @@ def removable(picked: Column, members: Column, root: Column, keep: Column | None
 
         return F.get(F.transform(F.array(growable(rest, members, root, rounds)), judge), 0)
 
-    return F.size(F.filter(picked, still))
+    return F.when(F.size(members) == F.size(picked) + 1, leaves).otherwise(F.size(F.filter(picked, still)))
 
 
-def grouped_last(states: DataFrame, g: TypedGraph, k: int, n_picked: int) -> DataFrame:
+def grouped_last(states: DataFrame, g: TypedGraph, arcs: DataFrame, k: int, n_picked: int) -> DataFrame:
     """root, packed code and weight (WEIGHT times the count) of all sets of one more edge, without making them."""
-    # every graph edge among the members, picked or not: by one equi-join of member pairs
-    states = written(in_arrays(states, n_picked), "census-parents")
-    pairs = states.select("root", "picked", F.explode(F.flatten(F.transform("members", lambda a: F.transform(F.filter("members", lambda b: a.nid < b.nid), lambda b: F.struct(a.nid.alias("u"), b.nid.alias("v")))))).alias("pair")).select("root", "picked", "pair.*")
-    among = pairs.join(g.edges.select("u", "v"), ["u", "v"]).groupBy("root", "picked").agg(F.collect_list(F.struct("u", "v")).alias("inner_edges"))
-    full = states.join(among, ["root", "picked"], "left").withColumn("inner_edges", F.coalesce("inner_edges", F.array().cast("array<struct<u:bigint,v:bigint>>")))
+    # graph edges among the members: the picked ones are known, and pairs whose labels never link need no look
+    states = written(in_arrays(states, n_picked).withColumn("state", F.monotonically_increasing_id()), "census-parents")
+    linking = {(r["src_lab"], r["dst_lab"]) for r in arcs.select("src_lab", "dst_lab").distinct().collect()}
+    may_link = F.array(*[F.lit(a * SPREAD + b) for a, b in sorted(linking)]) if linking else F.array().cast("array<int>")
+
+    def partners(a: Column) -> Column:
+        return F.filter("members", lambda b: (a.nid < b.nid) & F.array_contains(may_link, a.own * SPREAD + b.own) & ~F.exists("picked", lambda e: (e.u == a.nid) & (e.v == b.nid)))
+
+    pairs = states.select("state", F.explode(F.flatten(F.transform("members", lambda a: F.transform(partners(a), lambda b: F.struct(a.nid.alias("u"), b.nid.alias("v")))))).alias("pair")).select("state", "pair.*")
+    among = pairs.join(g.edges.select("u", "v"), ["u", "v"]).groupBy("state").agg(F.collect_list(F.struct("u", "v")).alias("unpicked"))
+    full = states.join(among, "state", "left").withColumn("unpicked", F.coalesce("unpicked", F.array().cast("array<struct<u:bigint,v:bigint>>")))
+    full = full.withColumn("inner_edges", F.concat("picked", "unpicked"))
 
     # (a) newcomers by label
     at = full.select("*", F.explode(F.filter("members", lambda m: m.open)).alias("at"))
@@ -168,7 +183,7 @@ def grouped_last(states: DataFrame, g: TypedGraph, k: int, n_picked: int) -> Dat
     packed = code_of(F.concat(values, F.array(base(F.col("dst_lab"), k) + unit(F.col("at.lab"), k))))
     fresh = met.select("root", packed.alias("packed"), (F.col("outside") * (F.lit(WEIGHT) / F.col("r")).cast("bigint")).alias("weight"))
     # (b) closing edges, one by one
-    closing = full.select("root", "members", "picked", F.explode(F.filter("inner_edges", lambda e: ~F.array_contains(F.col("picked"), e))).alias("edge"))
+    closing = full.select("root", "members", "picked", F.explode("unpicked").alias("edge"))
     ends = F.filter("members", lambda m: (m.nid == F.col("edge.u")) | (m.nid == F.col("edge.v")))
     closing = closing.withColumn("ends", ends).where(F.exists("ends", lambda m: m.open))
     whole = F.concat("picked", F.array("edge"))
@@ -189,7 +204,7 @@ def census_by_levels(g: TypedGraph, roots: DataFrame, e_max: int, d_max: int | N
         found.append(emit(states, 0).withColumn("n_edges", F.lit(0)))
     for level in range(1, e_max + 1):
         if group_last and level == e_max and level > 1:
-            weighed = grouped_last(states, g, k, level - 1)
+            weighed = grouped_last(states, g, arcs, k, level - 1)
             whole = F.when(F.col("weight") % WEIGHT == 0, F.col("weight") / WEIGHT).otherwise(F.raise_error(F.lit("shares of an edge set do not add up")))
             found.append(weighed.select("root", "packed", whole.cast("bigint").alias("cnt"), F.lit(level).alias("n_edges")))
             break
