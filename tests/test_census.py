@@ -4,8 +4,9 @@ import random
 from collections import Counter
 
 import pytest
+from pyspark.sql import functions as F
 
-from typedcensus.census import api, hashing
+from typedcensus.census import api, hashing, levels
 from typedcensus.census.balls import enumerate_sets
 from typedcensus.census.canonical import canonical_form, census_exact, code_collisions
 from typedcensus.census.closed_form import census_closed_form
@@ -81,6 +82,40 @@ def test_strategies_agree(spark, seed, d_max, mask):
     assert two == {k: v for k, v in found[0].items() if sum(map(int, ",".join(x.split(":")[1] for x in k[1].split("|")).split(","))) <= 4}
 
 
+def bushes(spark, seed, alike=(0, 1, 4)):
+    """A random graph whose nodes have leaves of some labels, and some of the leaves as roots too."""
+    rnd = random.Random(seed)
+    labels, edges = {f"n{i}": rnd.choice("abc") for i in range(5)}, [("n0", "n1"), ("n1", "n2"), ("n2", "n0"), ("n2", "n3"), ("n3", "n4")]
+    for i in range(5):
+        for lab in "abc":
+            for j in range(rnd.choice(alike)):
+                labels[f"{'m' if j % 2 else 'o'}{i}{lab}{j}"] = lab
+                edges.append((f"n{i}", f"{'m' if j % 2 else 'o'}{i}{lab}{j}"))
+    g, ids = graph(spark, labels, edges, ["a", "b", "c"])
+    return g, g.nodes.where(F.col("nid").isin([ids["n0"], ids["n3"], *(v for k, v in ids.items() if k.startswith("o1"))]))
+
+
+@pytest.mark.parametrize("seed,d_max,mask", [(1, None, False), (2, 5, True)])
+def test_leaves_that_are_alike_are_counted_together(spark, seed, d_max, mask):
+    g, roots = bushes(spark, seed)
+    table = lambda s: {(r.root, r.code): r.cnt for r in api.census(g, roots, e_max=3, d_max=d_max, mask_root=mask, strategy=s).collect()}
+    want = table("balls")
+    assert want and table("levels") == want
+
+
+def test_states_do_not_grow_with_leaves(spark):
+    def states(n):
+        g, _ = graph(spark, {"h": "h", **{f"l{i}": "l" for i in range(n)}}, [("h", f"l{i}") for i in range(n)], ["h", "l"])
+        roots = g.nodes.where("label = 'h'")
+        arcs = levels.level_arcs(g, None, 2, roots, 4)
+        rows = levels.seeds(g, roots, False)
+        for level in range(1, 4):
+            rows = levels.grow(rows, arcs, level)
+        return rows.count(), rows.agg(F.sum("times")).first()[0]
+
+    assert states(40) == (1, 9880) and states(4000) == (1, 10658668000)
+
+
 def test_cut_only_removes_and_no_cut_is_a_large_cut(spark):
     g, _, _ = random_graph(spark, 7)
     table = lambda d: {(r.root, r.code): r.cnt for r in census_by_levels(g, g.nodes, 2, d).collect()}
