@@ -100,7 +100,7 @@ def test_leaves_that_are_alike_are_counted_together(spark, seed, d_max, mask):
     g, roots = bushes(spark, seed)
     table = lambda s: {(r.root, r.code): r.cnt for r in api.census(g, roots, e_max=3, d_max=d_max, mask_root=mask, strategy=s).collect()}
     want = table("balls")
-    assert want and table("levels") == want
+    assert want and table("levels") == want and table("grouped") == want
 
 
 def test_states_do_not_grow_with_leaves(spark):
@@ -116,6 +116,14 @@ def test_states_do_not_grow_with_leaves(spark):
     assert states(40) == (1, 9880) and states(4000) == (1, 10658668000)
 
 
+def test_grouped_parents_do_not_grow_with_leaves(spark, monkeypatch):
+    g, _ = graph(spark, {"h": "h", **{f"l{i}": "l" for i in range(300)}}, [("h", f"l{i}") for i in range(300)], ["h", "l"])
+    made, kept = [], levels.in_arrays
+    monkeypatch.setattr(levels, "in_arrays", lambda states, n: (made.append(states.count()), kept(states, n))[1])
+    found = api.census(g, g.nodes.where("label = 'h'"), e_max=4, strategy="grouped")
+    assert {r.n_edges: r.cnt for r in found.collect()} == {1: 300, 2: 44850, 3: 4455100, 4: 330791175} and made == [1]
+
+
 def test_cut_only_removes_and_no_cut_is_a_large_cut(spark):
     g, _, _ = random_graph(spark, 7)
     table = lambda d: {(r.root, r.code): r.cnt for r in census_by_levels(g, g.nodes, 2, d).collect()}
