@@ -3,12 +3,9 @@
 Each distinct text has a set of word 5-grams and a MinHash path in each of
 several tries: a level is 16 bits of one minimum. The tries are sorted: paths are
 dealt to ranges and sorted in them, so that texts with a common prefix stand
-side by side, however many they are. Prefixes are matched at their whole depth
-first and shortened level by level until the target recall is met. Recall is
-measured: while texts are signed, each is compared exactly with a bounded sample
-of query texts, and for each true link the longest prefix that any trie matches
-is noted. Shortening ends at the latest where the recall of texts at the
-threshold itself is above the target whatever the data. Texts that share a
+side by side, however many they are. The length of the prefixes follows from the
+threshold, the tries and the target recall alone: the longest at which a pair at
+the threshold is met with that recall, whatever the data. Texts that share a
 prefix are candidates; they form components, within which members are compared
 exactly, in blocks.
 """
@@ -16,7 +13,6 @@ exactly, in blocks.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -28,10 +24,8 @@ from . import verify as sets
 from .common import SPACES, byte_tables, grams, hashed_words, materialise, mix, text_steps, text_table
 from .components import connected_components
 
-#: Levels of a trie, 16 bits each.
+#: Levels of a trie at most, 16 bits each.
 DEPTH = 8
-#: Texts that recall is measured with, at most, and elements of their sets in all, at most.
-QUERIES, QUERY_ELEMENTS = 1024, 1_000_000
 
 
 def depth_for(threshold: float, tries: int, depth: int, recall: float) -> int:
@@ -66,41 +60,7 @@ def _levels(own: np.ndarray, multipliers: np.ndarray, tries: int) -> np.ndarray:
     least = np.full(multipliers.shape[1], np.uint32(0xFFFFFFFF))
     for at in range(0, len(high), 4096):
         least = np.minimum(least, (high[None, at : at + 4096] * a + b).min(axis=1))
-    return (mix(least.astype(np.uint64) + np.uint64(1)) >> np.uint64(48)).astype(np.uint16).reshape(tries, DEPTH)
-
-
-class Queries:
-    """The sampled query texts: their sets as an inverted list, their paths, and their text hashes."""
-
-    def __init__(self, sets_of: list[np.ndarray], hashes: list[tuple[int, int]], multipliers: np.ndarray, tries: int):
-        self.sizes = np.array([len(s) for s in sets_of], np.int64)
-        self.hashes = hashes
-        self.paths = [_levels(s, multipliers, tries) for s in sets_of]
-        flat = np.concatenate([np.zeros(0, np.uint64), *sets_of])
-        order = np.argsort(flat, kind="stable")
-        self.owner = np.repeat(np.arange(len(sets_of)), self.sizes)[order]
-        self.values, self.first = np.unique(flat[order], return_index=True)
-        self.first = np.append(self.first, len(flat))
-        #: Whether any value begins with these 22 bits: most elements need no look at the values.
-        self.begins = np.zeros(1 << 22, bool)
-        self.begins[self.values >> np.uint64(42)] = True
-
-    def matched(self, own: np.ndarray, path: np.ndarray, text: tuple[int, int], share: Fraction) -> list[int]:
-        """For each query of another text that the set is linked to: the longest prefix that some trie has in common."""
-        some = own[self.begins[own >> np.uint64(42)]]
-        if not len(some):
-            return []
-        at = np.minimum(np.searchsorted(self.values, some), len(self.values) - 1)
-        at = at[self.values[at] == some]
-        if not len(at):
-            return []
-        both = np.zeros(len(self.sizes), np.int64)
-        for x in range(0, len(at), 4096):
-            start, n = self.first[at[x : x + 4096]], self.first[at[x : x + 4096] + 1] - self.first[at[x : x + 4096]]
-            places = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(start, n)
-            both += np.bincount(self.owner[places], minlength=len(both))
-        linked = np.flatnonzero((both > 0) & (both * share.denominator >= share.numerator * (self.sizes + len(own) - both)))
-        return [int((np.cumprod(self.paths[q] == path, axis=1).sum(axis=1)).max()) for q in linked.tolist() if self.hashes[q] != text]
+    return (mix(least.astype(np.uint64) + np.uint64(1)) >> np.uint64(48)).astype(np.uint16).reshape(tries, -1)
 
 
 def _hashed(docs: DataFrame) -> DataFrame:
@@ -109,64 +69,31 @@ def _hashed(docs: DataFrame) -> DataFrame:
     return rows.select("doc_id", F.xxhash64(F.lit(3), "text").alias("ha"), F.xxhash64(F.lit(5), "text").alias("hb"), "text")
 
 
-def query_sets(docs: DataFrame, k: int, queries: int = QUERIES, budget: int = QUERY_ELEMENTS) -> list[tuple[int, int, np.ndarray]]:
-    """(ha, hb, set) of at most `queries` different texts, least by hash, as long as their sets have at most `budget` elements in all."""
-    hashed = _hashed(docs)
-    chosen = hashed.groupBy("ha", "hb").agg(F.count(F.lit(1)).alias("copies")).select("ha", "hb").orderBy("ha", "hb").limit(queries)
-    texts = hashed.join(F.broadcast(chosen), ["ha", "hb"]).groupBy("ha", "hb").agg(F.first("text").alias("text"))
-    found = shingle_sets(texts.withColumn("node", F.col("ha")), k).withColumn("n", F.size("elements")).where("n > 0")
-    found = materialise(found, "near-queries")
-    sizes = sorted((r["ha"], r["hb"], r["n"]) for r in found.select("ha", "hb", "n").collect())
-    total = np.cumsum([n for _, _, n in sizes])
-    if len(total) and total[-1] > budget:
-        found = found.where(F.col("ha").isin([a for (a, _, _), t in zip(sizes, total.tolist()) if t <= budget]))
-    table = found.select("ha", "hb", "elements").toArrow()
-    return [(a.as_py(), b.as_py(), e.values.to_numpy().view(np.uint64)) for a, b, e in zip(*table.columns)]
-
-
-def signatures(docs: DataFrame, k: int, tries: int, threshold: float, sample: list[tuple[int, int, np.ndarray]], seed: int = 11) -> DataFrame:
-    """doc_id, ha, hb (a 128-bit hash of the text), n (distinct k-grams), paths (two longs a trie, empty without words), matched (of links to the sample: the longest common prefix)."""
-    multipliers = (mix(np.arange(seed, seed + 2 * tries * DEPTH, dtype=np.uint64)) >> np.uint64(32)).astype(np.uint32).reshape(2, -1)
+def signatures(docs: DataFrame, k: int, tries: int, depth: int, seed: int = 11) -> DataFrame:
+    """doc_id, ha, hb (a 128-bit hash of the text), n (distinct k-grams), paths (two longs a trie, empty without words; levels from `depth` on are 0)."""
+    multipliers = (mix(np.arange(seed, seed + 2 * tries * depth, dtype=np.uint64)) >> np.uint64(32)).astype(np.uint32).reshape(2, -1)
     multipliers[0] |= np.uint32(1)
-    share = Fraction(threshold).limit_denominator(10_000)
-    shared = docs.sparkSession.sparkContext.broadcast(sample)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = byte_tables(SPACES, lower=True)
-        asked = Queries([e for _, _, e in shared.value], [(a, b) for a, b, _ in shared.value], multipliers, tries)
         for batch, data, offsets in text_steps(batches):
             found, of = shingles(data, offsets, k, tables)
             n_rows = batch.num_rows
             first = np.searchsorted(of, np.arange(n_rows + 1))
             sizes = np.zeros(n_rows, np.int64)
             paths = np.zeros((n_rows, tries, DEPTH), ">u2")
-            matched: list[list[int]] = [[] for _ in range(n_rows)]
             for r in np.flatnonzero(first[1:] > first[:-1]).tolist():
                 own = np.unique(found[first[r] : first[r + 1]])
                 sizes[r] = len(own)
-                paths[r] = levels = _levels(own, multipliers, tries)
-                matched[r] = asked.matched(own, levels, (batch.column(1)[r].as_py(), batch.column(2)[r].as_py()), share)
+                paths[r, :, :depth] = _levels(own, multipliers, tries)
             filled = sizes > 0
             starts = np.concatenate([[0], np.cumsum(np.where(filled, 2 * tries, 0))]).astype(np.int32)
             # the first level in the highest bits, four levels in a long
             longs = paths[filled].reshape(-1).view(">i8").astype(np.int64)
             lists = pa.ListArray.from_arrays(pa.array(starts), pa.array(longs))
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "ha": batch.column(1), "hb": batch.column(2), "n": pa.array(sizes), "paths": lists, "matched": pa.array(matched, pa.list_(pa.int32()))})
-
-    return _hashed(docs).mapInArrow(sign, "doc_id long, ha long, hb long, n long, paths array<long>, matched array<int>")
-
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "ha": batch.column(1), "hb": batch.column(2), "n": pa.array(sizes), "paths": lists})
 
-def settled_depth(rows: DataFrame, threshold: float, tries: int, recall: float) -> int:
-    """The depth to match prefixes at. From the whole depth on it is shortened until the links to the sampled queries are found
-    with the target recall, counted as if one link more were missed; at the latest it stops where that recall is sure at the threshold."""
-    least = depth_for(threshold, tries, DEPTH, recall)
-    links = rows.where(F.size("matched") > 0).dropDuplicates(["ha", "hb"]).select(F.explode("matched").alias("depth")).groupBy("depth").count()
-    found = {r["depth"]: r["count"] for r in links.collect()}
-    total = sum(found.values())
-    for depth in range(DEPTH, least, -1):
-        if sum(c for d, c in found.items() if d >= depth) >= recall * (total + 1):
-            return depth
-    return least
+    return _hashed(docs).mapInArrow(sign, "doc_id long, ha long, hb long, n long, paths array<long>")
 
 
 def prefix_links(forest: DataFrame, depth: int) -> DataFrame:
@@ -235,9 +162,8 @@ def shingle_sets(rows: DataFrame, k: int) -> DataFrame:
 
 def _judged(docs: DataFrame, threshold: float, k: int, tries: int, recall: float) -> tuple[DataFrame, DataFrame]:
     """The signed rows (doc_id, ha, hb), and for each different text (ha, hb) its class, links and copies, and the one row that stands for the class."""
-    rows = signatures(docs, k, tries, threshold, query_sets(docs, k)).withColumn("row", F.monotonically_increasing_id())
-    rows = materialise(rows, "near-signatures")
-    depth = settled_depth(rows, threshold, tries, recall)
+    depth = depth_for(threshold, tries, DEPTH, recall)
+    rows = materialise(signatures(docs, k, tries, depth).withColumn("row", F.monotonically_increasing_id()), "near-signatures")
     # one row stands for each text: its copies' paths are the same
     grouped = rows.groupBy("ha", "hb").agg(F.min("row").alias("node"), F.min("doc_id").alias("least_id"), F.count(F.lit(1)).alias("n_copies"))
     nodes = materialise(grouped, "near-texts")
