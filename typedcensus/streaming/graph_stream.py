@@ -2,13 +2,12 @@
 
 from __future__ import annotations
 
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions.draws import draw
-from ..graphs.model import label_of, node_id
+from ..graphs.model import SLICE, SPAN, node_id
 from ..session import shared_path
 
 
@@ -40,18 +39,11 @@ def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 hour")
 
 
 def degree_stream(edges: DataFrame) -> DataFrame:
-    """nid, label, degree after each batch in which a node gains an edge; state per node is one count by neighbour label."""
-
-    def update(key, batches, state):
-        counts = dict(zip(*state.get)) if state.exists else {}
-        for pdf in batches:
-            for lab, n in pdf["far_label"].value_counts().items():
-                counts[lab] = counts.get(lab, 0) + int(n)
-        state.update((list(counts), list(counts.values())))
-        yield pd.DataFrame({"nid": [key[0]], "degree": [sum(counts.values())], "labels": [len(counts)]})
-
-    sides = edges.select(F.col("u").alias("nid"), label_of(F.col("v")).alias("far_label")).union(edges.select(F.col("v").alias("nid"), label_of(F.col("u")).alias("far_label")))
-    return sides.groupBy("nid").applyInPandasWithState(update, "nid long, degree long, labels long", "labs array<string>, counts array<long>", "update", "NoTimeout")
+    """nid, degree, labels after each batch in which a node gains an edge; state per node is its count of edges and a bit for each neighbour label."""
+    bit = lambda far: F.call_function("shiftleft", F.lit(1), F.floor((F.col(far) % SLICE) / SPAN).cast("int"))
+    sides = F.array(F.struct(F.col("u").alias("nid"), bit("v").alias("bit")), F.struct(F.col("v").alias("nid"), bit("u").alias("bit")))
+    counted = edges.select(F.inline(sides)).groupBy("nid").agg(F.count(F.lit(1)).alias("degree"), F.bit_count(F.bit_or("bit")).cast("bigint").alias("labels"))
+    return counted.select("nid", "degree", "labels")
 
 
 def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
