@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from typedcensus.census import api, hashing, levels
 from typedcensus.census.balls import enumerate_sets
-from typedcensus.census.canonical import canonical_form, census_exact, code_collisions
+from typedcensus.census.canonical import canonical_form, census_exact, code_collisions, graph_collisions
 from typedcensus.census.closed_form import census_closed_form
 from typedcensus.census.encode import compact, directed_code, edge_typed_code, shape_code
 from typedcensus.census.levels import census_by_levels
@@ -178,6 +178,12 @@ def test_collisions(spark):
     assert [tuple(code_collisions(spark, k, e, loops).first())[3:] for k, e, loops in ((1, 5, True), (2, 4, True), (2, 5, False))] == [(10, 12, 2), (72, 72, 0), (12, 12, 0)]
 
 
+def test_collisions_of_a_graph_s_own_label_pairs(spark):
+    g, _ = graph(spark, {"a1": "a", "b1": "b", "b2": "b"}, [("a1", "b1"), ("b1", "b2")], ["a", "b"])
+    # pairs a-b and b-b: one edge makes two shapes; two edges make a-b-a, a-b-b, b-a-b and b-b-b
+    assert [tuple(r) for r in graph_collisions(g, 2).orderBy("e").collect()] == [(2, 1, True, 2, 2, 0), (2, 2, True, 4, 4, 0)]
+
+
 def test_graph_statistics(spark):
     pairs = spark.createDataFrame([(1, 1), (1, 2), (2, 1)], "u long, v long")
     assert [tuple(r) for r in canonical_edges(pairs).collect()] == [(1, 2, 2)]

@@ -7,7 +7,7 @@ import __spark_entry__ as entry_point
 
 SMALL = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHECKED = ["graph_star_edges", "degree_cutoffs", "label_connectivity", "census_e2_closed", "census_e3_masked", "relevance", "classic_authorship", "lag_frame", "ndcg20_last_year", "split_membership", "uniform_walks_l5", "f1_class", "stream_daily_counts", "label_loops", "predict_census_e3", "census_exact_e3", "census_sampled_e3", "census_directed_e3", "feature_vectors", "cutoff_work_star", "mask_bias", "strategy_ablation", "biased_walks", "walks_without_labels", "bayes_ridge_weights", "gradient_weights", "stream_sessions", "stream_stateful_degrees", "explain_code_sql", "edge_list_round_trip"]
+CHECKED = ["graph_star_edges", "degree_cutoffs", "label_connectivity", "census_e2_closed", "census_e3_masked", "relevance", "classic_authorship", "lag_frame", "ndcg20_last_year", "split_membership", "uniform_walks_l5", "f1_class", "stream_daily_counts", "label_loops", "predict_census_e3", "census_exact_e3", "census_sampled_e3", "census_directed_e3", "feature_vectors", "cutoff_work_star", "mask_bias", "strategy_ablation", "biased_walks", "walks_without_labels", "bayes_ridge_weights", "gradient_weights", "stream_sessions", "stream_stateful_degrees", "explain_code_sql", "edge_list_round_trip", "code_collisions"]
 
 
 def rows_of(names, rows):
