@@ -6,7 +6,7 @@ import re
 import corpus_pipeline as pipeline
 import pytest
 
-from typedcensus.llm import quality
+from typedcensus.llm import near, quality
 from typedcensus.llm.queries import VOCABULARY, table
 
 from .plain import LOWER, jaccard, removed_by_force, shingles
@@ -136,3 +136,10 @@ def test_stages_take_odd_tables(spark, number):
         assert sum(counts.values()) == len(ODD)
     empty = pipeline.STAGES[number][1](spark, docs.limit(0), SMALL)
     assert empty.count() == 0
+
+
+def test_near_duplicates_are_met_at_a_depth_that_no_sample_sets(spark, documents, monkeypatch):
+    used, kept = [], near.prefix_links
+    monkeypatch.setattr(near, "prefix_links", lambda forest, depth: (used.append(depth), kept(forest, depth))[1])
+    stage(spark, 2, documents.limit(40))
+    assert used == [near.depth_for(0.8, 16, near.DEPTH, 0.998)]
